@@ -11,6 +11,12 @@ def op1_best_fit_packing(spark, sf_dir):
     return pack_documents(load(spark, sf_dir, "documents"), "word_bpe_49k.json")
 
 
+def op9_benchmark_decontamination(spark, sf_dir):
+    from deid_engine.llm.decontaminate import contamination_digest
+
+    return contamination_digest(load(spark, sf_dir, "documents"), load(spark, sf_dir, "benchmark"))
+
+
 def op10_token_counts(spark, sf_dir):
     from deid_engine.llm.token_counts import count_tokens
 
@@ -18,8 +24,10 @@ def op10_token_counts(spark, sf_dir):
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_best_fit_packing, op10_token_counts)}
+    return {f.__name__: f for f in (op1_best_fit_packing, op9_benchmark_decontamination, op10_token_counts)}
 
 
 def oracle_sql() -> dict:
-    return {}
+    from deid_engine.llm import decontaminate
+
+    return {"op9_benchmark_decontamination": decontaminate.SQL}
