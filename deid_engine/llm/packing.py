@@ -48,10 +48,16 @@ class WordEncoder:
             self.seen = {}
         seen = self.seen
         fresh = [w for w in words if w not in seen]
-        for at in range(0, len(fresh), 20_000):
-            part = fresh[at : at + 20_000]
+        # a stop or comma after a letter is a token of its own, and ASCII letters are lower-cased by the vocabulary
+        stems = [(w[:-1], w[-1]) if len(w) > 1 and w[-1] in ".," and w[-2].isalpha() else (w, "") for w in fresh]
+        stems = [(a.lower() if a.isascii() and a.isalpha() else a, b) for a, b in stems]
+        new = [w for w in dict.fromkeys([*(a for a, _ in stems), ".", ","]) if w not in seen]
+        for at in range(0, len(new), 20_000):
+            part = new[at : at + 20_000]
             for w, e in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
                 seen[w] = np.array(e.ids, dtype="<u4").tobytes()
+        for w, (a, b) in zip(fresh, stems, strict=True):
+            seen[w] = seen[a] + seen[b] if b else seen[a]
         each = [seen[w] for w in words]
         size = np.fromiter(map(len, each), dtype=np.int64, count=len(each)) >> 2
         store = np.frombuffer(b"".join(each), dtype="<u4")
