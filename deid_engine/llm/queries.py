@@ -11,6 +11,18 @@ def op1_best_fit_packing(spark, sf_dir):
     return pack_documents(load(spark, sf_dir, "documents"), "word_bpe_49k.json")
 
 
+def op2_language_id(spark, sf_dir):
+    from deid_engine.llm.langid import identify
+
+    return identify(load(spark, sf_dir, "documents"))
+
+
+def op8_ngram_jaccard_join(spark, sf_dir):
+    from deid_engine.llm.jaccard import similarity_join
+
+    return similarity_join(load(spark, sf_dir, "documents"))
+
+
 def op9_benchmark_decontamination(spark, sf_dir):
     from deid_engine.llm.decontaminate import contamination_digest
 
@@ -24,7 +36,7 @@ def op10_token_counts(spark, sf_dir):
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_best_fit_packing, op9_benchmark_decontamination, op10_token_counts)}
+    return {f.__name__: f for f in (op1_best_fit_packing, op2_language_id, op8_ngram_jaccard_join, op9_benchmark_decontamination, op10_token_counts)}
 
 
 def oracle_sql() -> dict:
