@@ -17,6 +17,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from deid_engine.llm.arrays import let
+
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: Fixed value: what separates words, after lower-casing A-Z.
 SEPARATOR = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
@@ -28,11 +30,6 @@ def fold_case(text: Column) -> Column:
     return F.when(F.length(text) == F.octet_length(text), F.lower(text)).otherwise(F.translate(text, UPPER, LOWER))
 
 
-def let(value: Column, use) -> Column:
-    """use(value) with value computed once per row; inside a lambda an expression would run per element."""
-    return F.element_at(F.transform(F.array(value), use), 1)
-
-
 def words_of(text: Column) -> Column:
     return F.array_remove(F.split(fold_case(F.coalesce(text.cast("string"), F.lit(""))), SEPARATOR), "")
 

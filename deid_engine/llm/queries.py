@@ -17,6 +17,18 @@ def op2_language_id(spark, sf_dir):
     return identify(load(spark, sf_dir, "documents"))
 
 
+def op3_pii_boosting(spark, sf_dir):
+    from deid_engine.llm.pii import detection_digest
+
+    return detection_digest(load(spark, sf_dir, "documents"))
+
+
+def op7_order_minhash(spark, sf_dir):
+    from deid_engine.llm.order_minhash import edited_fingerprints
+
+    return edited_fingerprints(load(spark, sf_dir, "documents"))
+
+
 def op8_ngram_jaccard_join(spark, sf_dir):
     from deid_engine.llm.jaccard import similarity_join
 
@@ -36,7 +48,7 @@ def op10_token_counts(spark, sf_dir):
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_best_fit_packing, op2_language_id, op8_ngram_jaccard_join, op9_benchmark_decontamination, op10_token_counts)}
+    return {f.__name__: f for f in (op1_best_fit_packing, op2_language_id, op3_pii_boosting, op7_order_minhash, op8_ngram_jaccard_join, op9_benchmark_decontamination, op10_token_counts)}
 
 
 def oracle_sql() -> dict:
