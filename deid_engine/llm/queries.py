@@ -23,6 +23,12 @@ def op3_pii_boosting(spark, sf_dir):
     return detection_digest(load(spark, sf_dir, "documents"))
 
 
+def op4_chat_formatting(spark, sf_dir):
+    from deid_engine.llm.chat import conversation_query
+
+    return conversation_query(load(spark, sf_dir, "conversations"))
+
+
 def op7_order_minhash(spark, sf_dir):
     from deid_engine.llm.order_minhash import edited_fingerprints
 
@@ -48,10 +54,10 @@ def op10_token_counts(spark, sf_dir):
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_best_fit_packing, op2_language_id, op3_pii_boosting, op7_order_minhash, op8_ngram_jaccard_join, op9_benchmark_decontamination, op10_token_counts)}
+    return {f.__name__: f for f in (op1_best_fit_packing, op2_language_id, op3_pii_boosting, op4_chat_formatting, op7_order_minhash, op8_ngram_jaccard_join, op9_benchmark_decontamination, op10_token_counts)}
 
 
 def oracle_sql() -> dict:
-    from deid_engine.llm import decontaminate
+    from deid_engine.llm import chat, decontaminate
 
-    return {"op9_benchmark_decontamination": decontaminate.SQL}
+    return {"op4_chat_formatting": chat.SQL, "op9_benchmark_decontamination": decontaminate.SQL}
