@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import os
 import tempfile
+import uuid
 import zipfile
 
 from pyspark.sql import DataFrame, SparkSession
@@ -55,3 +56,12 @@ def materialize(df: DataFrame) -> DataFrame:
         where = spark.conf.get("spark.checkpoint.dir", None)
         sc.setCheckpointDir(where or os.path.join(tempfile.gettempdir(), "deid_engine_checkpoints"))
     return df.checkpoint(eager=True)
+
+
+def stored(df: DataFrame) -> DataFrame:
+    """Write a table under the shared checkpoint folder and read it back: columnar, and safe from lost executors."""
+    spark = df.sparkSession
+    where = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or os.path.join(tempfile.gettempdir(), "deid_engine_checkpoints")
+    path = f"{where.rstrip('/')}/deid_engine/{spark.sparkContext.applicationId}/{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
