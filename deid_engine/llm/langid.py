@@ -209,3 +209,17 @@ def identify(docs: DataFrame, per_language: int = 400, batch_bytes: int = 4 << 2
 
     held = F.coalesce(id_remainder(F.col("doc_id")) == 2, F.lit(False))
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), held.alias("held_out"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, held_out boolean, lang_pred string, score double")
+
+
+def keep_identified(docs: DataFrame, per_language: int = 400, batch_bytes: int = 4 << 20) -> DataFrame:
+    """The rows of docs, all columns, whose language is not `und`."""
+    model = train(training_rows(docs, per_language))
+    shared = docs.sparkSession.sparkContext.broadcast(model)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        m = shared.value
+        for b in sliced(batches, "text", batch_bytes):
+            lang = m.predict(b.column(b.schema.get_field_index("text")))[0] if m else ["und"] * b.num_rows
+            yield b.filter(pa.array([x != "und" for x in lang]))
+
+    return docs.mapInArrow(run, docs.schema)

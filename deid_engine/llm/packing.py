@@ -15,6 +15,7 @@ from __future__ import annotations
 
 import os
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -30,7 +31,7 @@ from deid_engine.session import materialize, ship_package
 class WordEncoder:
     """Token ids of texts whose vocabulary drops white space, by words with a bounded memory."""
 
-    def __init__(self, path: str, cache_entries: int = 400_000):
+    def __init__(self, path: str, cache_entries: int = 700_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -47,18 +48,19 @@ class WordEncoder:
         if len(self.seen) > self.limit:
             self.seen = {}
         seen = self.seen
-        fresh = [w for w in words if w not in seen]
-        # a stop or comma after a letter is a token of its own, and ASCII letters are lower-cased by the vocabulary
-        stems = [(w[:-1], w[-1]) if len(w) > 1 and w[-1] in ".," and w[-2].isalpha() else (w, "") for w in fresh]
+        # a stop or comma after a letter is a token of its own, and ASCII letters are lower-cased by the vocabulary:
+        # only the stems are remembered
+        each = [seen.get(w) for w in words]
+        odd = [k for k, v in enumerate(each) if v is None]
+        stems = [(w[:-1], w[-1]) if len(w := words[k]) > 1 and w[-1] in ".," and w[-2].isalpha() else (w, "") for k in odd]
         stems = [(a.lower() if a.isascii() and a.isalpha() else a, b) for a, b in stems]
         new = [w for w in dict.fromkeys([*(a for a, _ in stems), ".", ","]) if w not in seen]
         for at in range(0, len(new), 20_000):
             part = new[at : at + 20_000]
             for w, e in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                seen[w] = np.array(e.ids, dtype="<u4").tobytes()
-        for w, (a, b) in zip(fresh, stems, strict=True):
-            seen[w] = seen[a] + seen[b] if b else seen[a]
-        each = [seen[w] for w in words]
+                seen[w] = array("I", e.ids).tobytes()
+        for k, (a, b) in zip(odd, stems, strict=True):
+            each[k] = seen[a] + seen[b] if b else seen[a]
         size = np.fromiter(map(len, each), dtype=np.int64, count=len(each)) >> 2
         store = np.frombuffer(b"".join(each), dtype="<u4")
         begin = np.cumsum(size) - size

@@ -29,6 +29,18 @@ def op4_chat_formatting(spark, sf_dir):
     return conversation_query(load(spark, sf_dir, "conversations"))
 
 
+def op5_substring_recompression(spark, sf_dir):
+    from deid_engine.llm.substring_dedup import remove_repeats
+
+    return remove_repeats(load(spark, sf_dir, "documents"), keep_text=False)
+
+
+def op6_suffix_array_dedup(spark, sf_dir):
+    from deid_engine.llm.suffix_dedup import remove_repeats
+
+    return remove_repeats(load(spark, sf_dir, "documents"), keep_bytes=False)
+
+
 def op7_order_minhash(spark, sf_dir):
     from deid_engine.llm.order_minhash import edited_fingerprints
 
@@ -54,7 +66,7 @@ def op10_token_counts(spark, sf_dir):
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_best_fit_packing, op2_language_id, op3_pii_boosting, op4_chat_formatting, op7_order_minhash, op8_ngram_jaccard_join, op9_benchmark_decontamination, op10_token_counts)}
+    return {f.__name__: f for f in (op1_best_fit_packing, op2_language_id, op3_pii_boosting, op4_chat_formatting, op5_substring_recompression, op6_suffix_array_dedup, op7_order_minhash, op8_ngram_jaccard_join, op9_benchmark_decontamination, op10_token_counts)}
 
 
 def oracle_sql() -> dict:
