@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import importlib
+
 _QUERIES: dict = {}
 _SQL: dict = {}
 
@@ -18,9 +20,16 @@ def query(name: str, sql: str | None = None):
     return keep
 
 
+def _import_all() -> None:
+    for module in ("anonymity",):
+        importlib.import_module(f"deid_engine.queries.{module}")
+
+
 def queries() -> dict:
+    _import_all()
     return dict(_QUERIES)
 
 
 def oracle_sql() -> dict:
+    _import_all()
     return dict(_SQL)
