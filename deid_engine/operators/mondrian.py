@@ -163,7 +163,7 @@ def group_bounds(df: DataFrame, qi: list[str], groups: DataFrame) -> DataFrame:
     return released.groupBy("group").agg(*(F.min(f"{c}_{n}").cast("long").alias(f"{c}_{n}") for c in qi for n in ("lo", "hi")), F.count("*").alias("n")).drop("group")
 
 
-def recursive_sql(source: str, qi: list[str], k: int, l_distinct: int = 1, rounds: int = 14, cut_rule: str = "predecessor") -> str:
+def recursive_sql(source: str, qi: list[str], k: int, l_distinct: int = 1, rounds: int = 14, cut_rule: str = "predecessor", by_row: bool = False) -> str:
     """The same splits as a chain of DuckDB subqueries over source(qi..., sa), for checking."""
     cols = ", ".join(qi)
     ctes = [f"p0 AS MATERIALIZED (SELECT {cols}, sa, '1' AS g FROM ({source}) src)", "dom AS MATERIALIZED (SELECT " + ", ".join(f"max({c}) - min({c}) AS w{i}" for i, c in enumerate(qi)) + " FROM p0)"]
@@ -183,5 +183,8 @@ def recursive_sql(source: str, qi: list[str], k: int, l_distinct: int = 1, round
         )
         ctes.append(f"b{r} AS MATERIALIZED (SELECT g, j, cut FROM (SELECT *, row_number() OVER (PARTITION BY g ORDER BY width DESC, j) AS rn FROM a{r}) WHERE rn = 1)")
         ctes.append(f"p{r + 1} AS MATERIALIZED (SELECT {', '.join('p.' + c for c in qi)}, sa, CASE WHEN b.g IS NULL THEN p.g WHEN {value} <= cut THEN p.g || '0' ELSE p.g || '1' END AS g FROM p{r} p LEFT JOIN b{r} b ON p.g = b.g)")
+    if by_row:
+        bounds = ", ".join(f"CAST(min({c}) OVER (PARTITION BY g) AS BIGINT) AS {c}_lo, CAST(max({c}) OVER (PARTITION BY g) AS BIGINT) AS {c}_hi" for c in qi)
+        return f"WITH {', '.join(ctes)} SELECT {bounds}, sa FROM p{rounds}"
     bounds = ", ".join(f"CAST(min({c}) AS BIGINT) AS {c}_lo, CAST(max({c}) AS BIGINT) AS {c}_hi" for c in qi)
     return f"WITH {', '.join(ctes)} SELECT {bounds}, count(*) AS n FROM p{rounds} GROUP BY g"
