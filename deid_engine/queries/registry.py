@@ -21,7 +21,7 @@ def query(name: str, sql: str | None = None):
 
 
 def _import_all() -> None:
-    for module in ("anonymity", "texts"):
+    for module in ("anonymity", "texts", "surround"):
         importlib.import_module(f"deid_engine.queries.{module}")
 
 
