@@ -130,7 +130,7 @@ def _runs(at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return at[head], at[np.concatenate([head[1:], [len(at)]]) - 1] if len(at) else at
 
 
-def repeated_spans(docs: DataFrame, window: int = 400, gram: int = 128, most_segments: int = 2000, batch_bytes: int = 4 << 20) -> DataFrame:
+def repeated_spans(docs: DataFrame, window: int = 400, gram: int = 128, most_segments: int = 500, batch_bytes: int = 1 << 20) -> DataFrame:
     """(doc_id, lo, end): byte spans covered by windows that start anywhere else too. Spans may overlap."""
     if not 0 < gram < window:
         raise ValueError("gram must be shorter than window")
@@ -209,7 +209,7 @@ def repeated_spans(docs: DataFrame, window: int = 400, gram: int = 128, most_seg
 
     def windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole_batch in batches:
-            for b in (whole_batch.slice(k, 2000) for k in range(0, whole_batch.num_rows, 2000)):
+            for b in (whole_batch.slice(k, 500) for k in range(0, whole_batch.num_rows, 500)):
                 raw, off = _binary_offsets(b.column(5))
                 values = mix64(raw.astype(np.uint64) + np.uint64(257))
                 many = np.diff(off) - window + 1
@@ -235,7 +235,7 @@ def _binary_offsets(col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(data, dtype=np.uint8)[off[0] : off[-1]], off - off[0]
 
 
-def remove_repeats(docs: DataFrame, window: int = 400, keep_bytes: bool = True, batch_bytes: int = 4 << 20, **options) -> DataFrame:
+def remove_repeats(docs: DataFrame, window: int = 400, keep_bytes: bool = True, batch_bytes: int = 1 << 20, **options) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 and (keep_bytes) the remaining bytes of every row."""
     spans = repeated_spans(docs, window, batch_bytes=batch_bytes, **options).groupBy("doc_id").agg(F.collect_set(F.struct("lo", "end")).alias("spans"))
     plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
