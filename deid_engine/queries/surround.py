@@ -104,7 +104,7 @@ _same("str_mask", f"SELECT person_id, mask(record_no, '*', '*', '*') AS v FROM {
 _same("str_levenshtein", "SELECT n_name, levenshtein(n_name, 'FRANCE') AS d FROM nation")
 _same("hash_pseudonym", "SELECT c_custkey, sha2(concat('salt', c_name), 256) AS h FROM customer", "SELECT c_custkey, sha256('salt' || c_name) AS h FROM customer")
 _same("luhn_cards", "SELECT count(*) AS cards, count_if(luhn_check(v)) AS valid FROM (SELECT explode(regexp_extract_all(text, '\\\\b[0-9]{16}\\\\b', 0)) AS v FROM documents) x",
-      "SELECT count(*) AS cards, count(*) FILTER (WHERE s % 10 = 0) AS valid FROM (SELECT list_sum(list_transform(range(16), i -> CASE WHEN i % 2 = 1 THEN CAST(v[i + 1] AS INT) WHEN CAST(v[i + 1] AS INT) > 4 THEN CAST(v[i + 1] AS INT) * 2 - 9 ELSE CAST(v[i + 1] AS INT) * 2 END)) AS s FROM (SELECT unnest(regexp_extract_all(text, '\\b[0-9]{16}\\b')) AS v FROM documents))")
+      "SELECT count(*) AS cards, count(*) FILTER (WHERE s % 10 = 0) AS valid FROM (SELECT list_sum(list_transform(range(16), lambda i: CASE WHEN i % 2 = 1 THEN CAST(v[i + 1] AS INT) WHEN CAST(v[i + 1] AS INT) > 4 THEN CAST(v[i + 1] AS INT) * 2 - 9 ELSE CAST(v[i + 1] AS INT) * 2 END)) AS s FROM (SELECT unnest(regexp_extract_all(text, '\\b[0-9]{16}\\b')) AS v FROM documents))")
 _same("date_generalise", f"SELECT person_id, year(birth_date) AS y, CAST(floor(year(birth_date) / 10.0) * 10 AS INT) AS decade FROM {P}")
 _same("date_shift", f"SELECT person_id, birth_date + CAST(person_id % 61 - 30 AS INT) AS d FROM {P}")
 _same("math_bands", "SELECT c_custkey, CAST(floor(c_acctbal / 500) AS BIGINT) AS band FROM customer")
