@@ -17,9 +17,9 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from deid_engine.llm.arrays import let
-from deid_engine.session import materialize
 
 POS = 25
 
@@ -72,48 +72,49 @@ def as_text(sig: Column) -> Column:
     return F.array_join(F.transform(sig, lambda x: F.hex(x)), "-")
 
 
-def with_next(ids: DataFrame, parts: int) -> DataFrame:
-    """(doc_id, next_id): the next smaller distinct id, and the largest one after the smallest.
+def id_ranges(ids: DataFrame, rows_per_range: int, most_ranges: int = 4096) -> list[int]:
+    """Largest id of each range of ids, descending; at most most_ranges numbers reach the driver."""
+    parts = max(1, min(most_ranges, -(-ids.count() // rows_per_range)))
+    ranged = ids.repartitionByRange(parts, F.col("ord").desc())
+    return sorted((r["m"] for r in ranged.groupBy(F.spark_partition_id().alias("p")).agg(F.max("ord").alias("m")).collect()), reverse=True)
 
-    Ids alone are range-partitioned and numbered; the numbering needs one count per partition on the driver.
-    """
-    at = F.monotonically_increasing_id()
-    ranged = ids.select("doc_id").distinct().repartitionByRange(parts, F.col("doc_id").desc()).sortWithinPartitions(F.col("doc_id").desc())
-    placed = materialize(ranged.select("doc_id", F.shiftright(at, 33).cast("int").alias("part"), at.bitwiseAND(F.lit((1 << 33) - 1)).alias("row")))
-    sizes = sorted((r["part"], r["count"]) for r in placed.groupBy("part").count().collect())
-    total, before, rows = sum(n for _, n in sizes), 0, []
-    for part, n in sizes:
-        rows.append((part, before))
-        before += n
-    starts = ids.sparkSession.createDataFrame(rows, "part int, start long")  # one row per partition
-    dense = placed.join(F.broadcast(starts), "part").select("doc_id", (F.col("start") + F.col("row")).alias("i"))
-    follow = dense.select(F.col("doc_id").alias("next_id"), F.when(F.col("i") == 0, F.lit(total - 1)).otherwise(F.col("i") - 1).alias("i"))
-    return dense.join(follow, "i").select("doc_id", "next_id")
-
-
-def edited_fingerprints(docs: DataFrame, rows_per_range: int = 200_000, **options) -> DataFrame:
+
+def range_of(key: Column, tops: list[int], step: int = 64) -> Column:
+    """Number of the range of a key among descending tops, by two short scans."""
+    at_least = lambda part: F.size(F.filter(part, lambda b: b >= key)) - 1
+    fine, coarse = F.lit(tops), F.lit(tops[::step])
+    return let(at_least(coarse), lambda c: c * step + at_least(F.slice(fine, c * step + 1, step)))
+
+
+def edited_fingerprints(docs: DataFrame, rows_per_range: int = 4000, **options) -> DataFrame:
     """The contract's columns for every row of docs(doc_id, text): its fingerprint, that of its text with the last
-    third of code points replaced by the start of the next document, and both likenesses."""
-    plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    keyed = plain.select("doc_id", F.xxhash64("text").alias("h"), "text")
-    signed = keyed.select("doc_id", "h", F.length("text").alias("n"), signature(F.col("text"), **options).alias("sig"))
-    own = materialize(signed)
-    unique = own.groupBy("doc_id", "h").agg(F.first("n").alias("n"), F.first("sig").alias("sig"))
-    parts = max(1, -(-own.count() // rows_per_range))
-    heads = own.groupBy("doc_id").agg(F.min("h").alias("next_h")).withColumnRenamed("doc_id", "next_id")
-    follow = with_next(own, parts).join(heads, "next_id")
-    small = own.select("doc_id", "h", "n").distinct().join(follow, "doc_id").select("doc_id", "h", F.floor(F.col("n") / 3).cast("int").alias("cut"), "next_id", "next_h")
-
-    source = keyed.select(F.col("doc_id").alias("next_id"), F.col("h").alias("next_h"), F.col("text").alias("next_text"))
-    starts = source.join(small, ["next_id", "next_h"]).select("doc_id", "h", "cut", "next_id", "next_h", F.substring("next_text", F.lit(1), F.col("cut")).alias("start"))
-    starts = starts.groupBy("doc_id", "h").agg(F.first("cut").alias("cut"), F.first("next_id").alias("next_id"), F.first("next_h").alias("next_h"), F.first("start").alias("start"))
-    edited = keyed.join(starts, ["doc_id", "h"]).select("doc_id", "h", "next_id", "next_h", F.concat(F.substring("text", F.lit(1), F.length("text") - F.col("cut")), "start").alias("edited"))
-    edited = edited.select("doc_id", "h", "next_id", "next_h", F.sha2("edited", 256).alias("edited_sha256"), signature(F.col("edited"), **options).alias("edited_sig"))
-    after = unique.select(F.col("doc_id").alias("next_id"), F.col("h").alias("next_h"), F.col("sig").alias("next_sig"))
-    full = edited.join(unique, ["doc_id", "h"]).join(after, ["next_id", "next_h"])
-    return full.select(
+    third of code points replaced by the start of the next document, and both likenesses.
+
+    Texts are shuffled once, by ranges of ids; the first row of each range goes to the range before as well, so
+    that each row finds its next document inside its range.
+    """
+    least = F.lit(-(1 << 63)).cast("long")
+    keyed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("doc_id").cast("long"), least).alias("ord"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
+    tops = id_ranges(keyed.select("ord"), rows_per_range) or [0]
+    own = range_of(F.col("ord"), tops)
+    guest = (own + len(tops) - 1) % len(tops)
+    one = lambda b, g: F.struct(b.cast("int").alias("range"), F.lit(g).alias("guest"))
+    places = F.when(F.col("ord").isin(tops), F.array(one(own, 0), one(guest, 1))).otherwise(F.array(one(own, 0)))
+    signed = keyed.select("doc_id", "ord", "text", signature(F.col("text"), **options).alias("sig"), places.alias("places"))
+    dealt = signed.select("doc_id", "ord", "text", "sig", F.explode_outer("places").alias("place")).select("doc_id", "ord", F.xxhash64("text").alias("h"), "text", "sig", "place.range", "place.guest")
+    w = Window.partitionBy("range").orderBy("guest", F.col("ord").desc(), "h")
+    # of rows with one id the first stands for it, and the next document is that of the next such row
+    twin = (F.lag("ord").over(w) == F.col("ord")) & (F.lag("guest").over(w) == F.col("guest"))
+    headed = dealt.withColumn("head", ~F.coalesce(twin, F.lit(False)))
+    offered = headed.withColumn("offer", F.when(F.col("head"), F.struct("text", "sig")))
+    following = F.expr("lead(offer, 1) IGNORE NULLS OVER (PARTITION BY `range` ORDER BY guest, ord DESC, h)")
+    full = offered.withColumn("next", following).where("guest = 0")
+    cut = F.floor(F.length("text") / 3).cast("int")
+    edited = full.select("doc_id", "text", "sig", F.col("next.sig").alias("next_sig"), F.concat(F.substring("text", F.lit(1), F.length("text") - cut), F.substring(F.col("next.text"), F.lit(1), cut)).alias("edited"))
+    both = edited.select("doc_id", F.length("text").cast("long").alias("n_chars"), "sig", "next_sig", F.sha2("edited", 256).alias("edited_sha256"), signature(F.col("edited"), **options).alias("edited_sig"))
+    return both.select(
         "doc_id",
-        F.col("n").cast("long").alias("n_chars"),
+        "n_chars",
         "edited_sha256",
         as_text(F.col("sig")).alias("fingerprint"),
         as_text(F.col("edited_sig")).alias("edited_fingerprint"),
