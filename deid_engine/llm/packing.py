@@ -14,6 +14,7 @@ columns are ignored, whatever their names; an empty table gives no rows.
 from __future__ import annotations
 
 import os
+import unicodedata
 import zlib
 from array import array
 from collections.abc import Iterator
@@ -28,6 +29,11 @@ from deid_engine.llm.common import ranges, sliced
 from deid_engine.session import materialize, ship_package
 
 
+def _stays_letter(c: str) -> bool:
+    """True where normalising and lower-casing leave letters alone (a dotted capital I gains a mark, for one)."""
+    return c.isalpha() and (c.isascii() or unicodedata.normalize("NFC", c).lower().isalpha())
+
+
 class WordEncoder:
     """Token ids of texts whose vocabulary drops white space, by words with a bounded memory."""
 
@@ -52,7 +58,7 @@ class WordEncoder:
         # only the stems are remembered
         each = [seen.get(w) for w in words]
         odd = [k for k, v in enumerate(each) if v is None]
-        stems = [(w[:-1], w[-1]) if len(w := words[k]) > 1 and w[-1] in ".," and w[-2].isalpha() else (w, "") for k in odd]
+        stems = [(w[:-1], w[-1]) if len(w := words[k]) > 1 and w[-1] in ".," and _stays_letter(w[-2]) else (w, "") for k in odd]
         stems = [(a.lower() if a.isascii() and a.isalpha() else a, b) for a, b in stems]
         new = [w for w in dict.fromkeys([*(a for a, _ in stems), ".", ","]) if w not in seen]
         for at in range(0, len(new), 20_000):
