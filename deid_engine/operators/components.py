@@ -21,7 +21,13 @@ def connected_components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         if len(maps) >= most_rounds:
             raise RuntimeError("components did not settle")
         both = left.select(F.col("a").alias("node"), F.col("b").alias("other")).union(left.select("b", "a"))
-        parent = materialize(both.groupBy("node").agg(F.min("other").alias("m")).select("node", F.least("node", "m").alias("parent")))
+        parent = both.groupBy("node").agg(F.min("other").alias("m")).select("node", F.least("node", "m").alias("parent"))
+        if maps:  # what outlives the first round may be long chains: follow parents eight steps at once
+            parent = materialize(parent)
+            for _ in range(3):
+                up = parent.select(F.col("node").alias("parent"), F.col("parent").alias("up"))
+                parent = parent.join(up, "parent", "left").select("node", F.coalesce("up", "parent").alias("parent"))
+        parent = materialize(parent)
         maps.append(parent)
         pa = parent.select(F.col("node").alias("a"), F.col("parent").alias("pa"))
         pb = parent.select(F.col("node").alias("b"), F.col("parent").alias("pb"))
