@@ -9,7 +9,7 @@ from deid_engine.functions.text import FeatureRegistry, explain_features, strip_
 from deid_engine.operators import annotation, crf, linking, measures, mondrian, perturb, rules
 from deid_engine.queries.anonymity import CODED, QI, coded
 from deid_engine.queries.registry import query
-from deid_engine.session import load
+from deid_engine.session import load, stored
 
 LABELS = ["O", *synth.LABELS]
 
@@ -353,16 +353,29 @@ def hetero_view(spark, d):
 # ---- learned extraction -----------------------------------------------------------------------------------------
 
 
-def _split(spark, d):
-    r = synth.reports(spark, d).where("report_id < 500").select("report_id", "text")
-    return r.where("report_id % 5 <> 0"), r.where("report_id % 5 = 0"), synth.gold(spark, d).where("report_id < 500")
+#: Reports that the models are trained on, and those that the annotation cycle tags by hand (batches of 20, three rounds).
+TRAIN_REPORTS, BATCH, ROUNDS = 400, 20, 3
+
+
+def _split(spark, d, sample=TRAIN_REPORTS):
+    """Training reports, all other reports, and the gold spans of either.
+
+    Training: the `sample` reports of least id hash, none from the fifth of the hashes that is always held out.
+    Every report that is not trained on is held out, whatever the size of the table.
+    """
+    r, g = stored(synth.reports(spark, d).select("report_id", "text")), stored(synth.gold(spark, d))
+    h = F.xxhash64("report_id")
+    may = F.pmod(h, F.lit(5)) > 0
+    cut = r.where(may).select(h.alias("h")).orderBy("h").limit(sample).agg(F.max("h")).first()[0]
+    mine = may & (h <= F.lit(cut)) if cut is not None else F.lit(False)
+    return r.where(mine), r.where(~mine), g.where(mine), g.where(~mine)
 
 
 def _crf(spark, d, decode, transitions=True, registry=None, rounds=12):
     reg = registry or FeatureRegistry()
-    train, held, gold = _split(spark, d)
+    train, held, gold, truth = _split(spark, d)
     m = crf.fit(crf.sequences(train, "report_id", reg, gold=gold, labels=LABELS), LABELS, most_rounds=rounds, transitions=transitions)
-    return measures.span_scores(crf.tag(held, "report_id", m, reg, decode), gold.where("report_id % 5 = 0"))
+    return measures.span_scores(crf.tag(held, "report_id", m, reg, decode), truth)
 
 
 @query("crf_train_report")
@@ -396,10 +409,10 @@ def feature_ablation(spark, d):
 
 @query("svm_binary_report")
 def svm_binary_report(spark, d):
-    train, held, gold = _split(spark, d)
+    train, held, gold, spans = _split(spark, d)
     got = crf.binary_svm_spans(train, held, "report_id", FeatureRegistry(), gold)
     truth = tokenize(held, "report_id").select("report_id", "start", "stop")
-    g = gold.select("report_id", F.col("start").alias("gs"), F.col("stop").alias("ge"))
+    g = spans.select("report_id", F.col("start").alias("gs"), F.col("stop").alias("ge"))
     inside = truth.join(g, "report_id").where("gs <= start AND stop <= ge").select("report_id", "start", "stop").distinct().withColumn("label", F.lit("PROTECTED"))
     return measures.span_scores(got, inside)
 
@@ -416,7 +429,7 @@ def svm_embeddings(spark, d):
 
 @query("annotation_curve")
 def annotation_curve(spark, d):
-    _, held, gold = _split(spark, d)
-    reports = synth.reports(spark, d).where("report_id < 500 AND report_id % 5 <> 0").select("report_id", "text")
-    out = annotation.run_loop(reports, gold, held, LABELS)
+    """Only the reports tagged by hand are bounded; each round tags and scores every other report."""
+    reports, held, gold, truth = _split(spark, d, BATCH * ROUNDS)
+    out = annotation.run_loop(reports, gold.unionByName(truth), held, LABELS, BATCH, ROUNDS)
     return spark.createDataFrame([tuple(int(v) for v in r.values()) for r in out], "round int, tagged int, added long, removed long, relabelled long, f1 long")

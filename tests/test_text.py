@@ -7,8 +7,9 @@ from pyspark.sql import functions as F
 
 from deid_engine import policy, synth
 from deid_engine.functions.text import FeatureRegistry, explain_features, strip_html, tokenize
-from deid_engine.operators import crf, linking, measures, rules
+from deid_engine.operators import annotation, crf, linking, measures, rules
 from deid_engine.operators.components import connected_components
+from deid_engine.queries import texts
 
 SENTENCE = "History: 61 year old male, chart SH-02-22222, seen 6/22/01. Größe é ñ."
 
@@ -114,3 +115,22 @@ def test_components(spark):
 def test_conflicts(spark):
     v = spark.createDataFrame([(1, "age", "40"), (1, "age", "41"), (1, "age", "40"), (2, "age", "b"), (2, "age", "a")], "e long, attribute string, value string")
     assert {(r[0], r[2]) for r in linking.resolve(v, "e").collect()} == {(1, "40"), (2, "a")}
+
+
+def test_every_report_is_trained_on_or_scored(spark, sf):
+    train, held, _, truth = texts._split(spark, sf)
+    ids = [{r[0] for r in x.select("report_id").collect()} for x in (train, held)]
+    assert len(ids[0]) == texts.TRAIN_REPORTS and not ids[0] & ids[1]
+    assert ids[0] | ids[1] == {r[0] for r in synth.reports(spark, sf).select("report_id").collect()}
+    for name in ("crf_train_report", "svm_binary_report"):
+        got = getattr(texts, name)(spark, sf).where("label = 'ALL'").first()
+        inside = tokenize(held, "report_id").join(truth.select("report_id", F.col("start").alias("s"), F.col("stop").alias("e")), "report_id").where("s <= start AND stop <= e")
+        assert got["tp"] + got["fn"] == (truth.count() if name == "crf_train_report" else inside.select("report_id", "start", "stop").distinct().count())
+
+
+def test_annotation_cycle_scores_every_other_report(spark, sf, monkeypatch):
+    seen = {}
+    monkeypatch.setattr(annotation, "run_loop", lambda pool, gold, held, labels, batch, rounds: seen.update(pool=pool, gold=gold, held=held, n=batch * rounds) or [dict.fromkeys("abcdef", 0)])
+    texts.annotation_curve(spark, sf)
+    assert seen["pool"].count() == seen["n"] and seen["held"].count() == synth.reports(spark, sf).count() - seen["n"]
+    assert seen["gold"].count() == synth.gold(spark, sf).count()
