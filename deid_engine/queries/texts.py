@@ -72,7 +72,7 @@ def tokens_features(spark, d):
 
 @query("audit_features")
 def audit_features(spark, d):
-    return explain_features(synth.reports(spark, d).where("report_id < 100"), "report_id", FeatureRegistry())
+    return explain_features(synth.reports(spark, d), "report_id", FeatureRegistry())
 
 
 def rule_spans(spark, d):

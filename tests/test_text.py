@@ -134,3 +134,7 @@ def test_annotation_cycle_scores_every_other_report(spark, sf, monkeypatch):
     texts.annotation_curve(spark, sf)
     assert seen["pool"].count() == seen["n"] and seen["held"].count() == synth.reports(spark, sf).count() - seen["n"]
     assert seen["gold"].count() == synth.gold(spark, sf).count()
+
+
+def test_audit_features_cover_every_report(spark, sf):
+    assert texts.audit_features(spark, sf).select("report_id").distinct().count() == synth.reports(spark, sf).count()
