@@ -204,10 +204,14 @@ def swap_values(spark, d):
 
 @query("m_invariant_release")
 def m_invariant_release(spark, d):
-    r = synth.releases(spark, d).withColumn("area", F.substring("zipcode", 1, 1))
-    pick = lambda y: r.where(F.col("release_id") == y).select("person_id", "sensitive", "area")
-    first = perturb.m_invariant_release(None, pick(1995), 2, ["area"])
-    return perturb.m_invariant_release(first, pick(1996), 2, ["area"])
+    """Every release in order, each re-published from the one before it."""
+    r = stored(synth.releases(spark, d).select("release_id", "person_id", "sensitive", F.substring("zipcode", 1, 1).alias("area")))
+    last, out = None, None
+    for y in sorted(x[0] for x in r.select("release_id").distinct().collect()):
+        last = stored(perturb.m_invariant_release(last, r.where(F.col("release_id") == y).drop("release_id"), 2, ["area"]))
+        named = last.withColumn("release_id", F.lit(y))
+        out = named if out is None else out.unionByName(named)
+    return out
 
 
 # ---- linkage ----------------------------------------------------------------------------------------------------

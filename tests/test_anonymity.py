@@ -10,6 +10,7 @@ from deid_engine.operators import mondrian as mon
 from deid_engine.operators import perturb
 from deid_engine.operators import principles as pri
 from deid_engine.operators.hierarchy import PERSON_HIERARCHIES as H
+from deid_engine.queries import texts
 from deid_engine.queries.anonymity import QI, coded
 
 ROWS = [(1, 25, 1, 53710, "A"), (2, 28, 0, 53712, "B"), (3, 28, 1, 53711, "C"), (4, 26, 0, 53712, "A")]
@@ -97,3 +98,14 @@ def test_re_publication_keeps_signatures(spark, sf):
         assert b and all(x["n"] == x["d"] and x["n"] >= 2 and x["s"] == 1 for x in b)
     a, b = ({x["person_id"]: x["signature"] for x in rel.where("NOT counterfeit").collect()} for rel in (one, two))
     assert all(a[i] == b[i] for i in a.keys() & b.keys())
+
+
+def test_every_release_is_published(spark, sf):
+    out = texts.m_invariant_release(spark, sf).cache()
+    assert {x[0] for x in out.select("release_id").distinct().collect()} == {x[0] for x in synth.releases(spark, sf).select("release_id").distinct().collect()}
+    assert out.where("NOT counterfeit").groupBy("release_id", "person_id").count().where("count > 1").count() == 0
+    kept = {}
+    for x in out.orderBy("release_id").where("NOT counterfeit").collect():
+        kept.setdefault(x["release_id"], {})[x["person_id"]] = x["signature"]
+    years = sorted(kept)
+    assert all(kept[a][i] == kept[b][i] for a, b in zip(years, years[1:], strict=False) for i in kept[a].keys() & kept[b].keys())
