@@ -43,12 +43,10 @@ def m_invariant_release(previous: DataFrame | None, current: DataFrame, m: int,
         full = kept.select("signature", "r").distinct().select("signature", "r", F.explode(F.split("signature", ",")).alias("sensitive"))
         old = full.join(kept, ["signature", "r", "sensitive"], "left").select("person_id", "sensitive", F.concat(F.lit("s:"), "signature", F.lit(":"), F.col("r").cast("string")).alias("bucket"), "signature", F.col("person_id").isNull().alias("counterfeit"))
         new = current.join(seen.select("person_id"), "person_id", "left_anti")
-    # trim values that are too frequent for their area, until the number of buckets left fits them
+    # trim to the largest b with m * b rows left among the first b of each value: if b fits, every smaller one does
     per_value = Window.partitionBy(*area, "sensitive").orderBy("person_id")
-    ranked = new.withColumn("nth", F.row_number().over(per_value))
-    for _ in range(8):
-        n = F.count("*").over(Window.partitionBy(*area))
-        ranked = ranked.withColumn("_b", F.floor(n / m)).where(F.col("nth") <= F.col("_b")).drop("_b")
+    upto = Window.partitionBy(*area).orderBy("nth").rangeBetween(Window.unboundedPreceding, Window.currentRow)
+    ranked = new.withColumn("nth", F.row_number().over(per_value)).withColumn("left", F.count("*").over(upto)).where(F.col("left") >= F.col("nth") * m).drop("left")
     order = Window.partitionBy(*area).orderBy("sensitive", "person_id")
     dealt = ranked.withColumn("b", F.floor(F.count("*").over(Window.partitionBy(*area)) / m)).withColumn("slot", (F.row_number().over(order) - 1) % F.col("b"))
     name = F.concat_ws(":", F.lit("n"), *(F.col(c).cast("string") for c in area), F.col("slot").cast("string"))

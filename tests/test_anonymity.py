@@ -109,3 +109,11 @@ def test_every_release_is_published(spark, sf):
         kept.setdefault(x["release_id"], {})[x["person_id"]] = x["signature"]
     years = sorted(kept)
     assert all(kept[a][i] == kept[b][i] for a, b in zip(years, years[1:], strict=False) for i in kept[a].keys() & kept[b].keys())
+
+
+def test_buckets_of_skewed_values_are_distinct(spark):
+    rows = [(i, "A" if i < 9000 else "B", "x") for i in range(10_000)] + [(20_000 + i, v, "y") for i, v in enumerate("AAABBC")] + [(30_000, "A", "z")]
+    out = perturb.m_invariant_release(None, spark.createDataFrame(rows, "person_id long, sensitive string, area string"), 2, ["area"])
+    b = out.groupBy("bucket").agg(F.count("*").alias("n"), F.count_distinct("sensitive").alias("d")).collect()
+    assert all(x["n"] == x["d"] >= 2 for x in b)
+    assert sorted(sum(x["n"] for x in b if x["bucket"].startswith(f"n:{a}:")) for a in "xyz") == [0, 6, 2000]
