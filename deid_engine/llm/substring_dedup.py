@@ -3,8 +3,9 @@
 Rounds name runs of equal symbols and then pairs (left and right symbols are told apart by a bit of their hash).
 Names are hashes of what they stand for, so all workers give one name to one content without a shuffle, and equal
 passages get equal symbols except near their ends: a symbol boundary depends on at most RADIUS words on either
-side. Runs and pairs have a bounded length, so every window has such boundaries well inside it. A window designates
-the one of least name; windows are then grouped, compared and verified as described in `windows`.
+side. Runs and pairs have a bounded length, so every window has such boundaries well inside it. Symbols only place
+boundaries: a boundary is named by a hash of the RADIUS words on either side, a window designates the one of least
+such name, and windows are then grouped, compared and verified by hashes of their words as described in `windows`.
 
 Words are the runs between ASCII blanks, unchanged. A word is removed where a window covering it also starts in a
 document of smaller id.
