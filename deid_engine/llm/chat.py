@@ -20,6 +20,7 @@ from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, StructType
 
 from deid_engine.llm.arrays import let, prefix_sums
 
@@ -57,35 +58,67 @@ LAYOUTS = (
 #: The layout of tables that hold one turn a row.
 TURN_ROWS = ("conv_id", "role", "text", "turn")
 KNOWN = sorted({p for x in LAYOUTS for p in x.paths})
-LISTS = sorted({p.split("[]")[0] for p in KNOWN if "[]" in p})
+LISTS = {n: sorted(p.split("[].")[1] for p in KNOWN if p.startswith(f"{n}[].")) for n in sorted({p.split("[]")[0] for p in KNOWN if "[]" in p})}
+#: With the fields of every list under each list ('' for an element that is no object): a list of mixed elements has no layout.
+SEEN = sorted({*KNOWN, *(f"{n}[].{k}" for n in LISTS for k in ["", *(k for ks in LISTS.values() for k in ks)])})
 ALIASES = {"human": "user", "prompter": "user", "gpt": "assistant", "bot": "assistant", "model": "assistant", "ai": "assistant"}
 
 
-def fingerprint_of(paths: Column) -> Column:
+def fingerprint_of(paths: Column, known: tuple[str, ...] | list[str] = SEEN) -> Column:
     """Hash of the sorted known field paths."""
-    return F.xxhash64(F.concat_ws("\n", F.array_sort(F.array_distinct(F.filter(paths, lambda p: p.isin(KNOWN))))))
+    return F.xxhash64(F.concat_ws("\n", F.array_sort(F.array_distinct(F.filter(paths, lambda p: p.isin(list(known)))))))
+
+
+def print_of(paths: tuple[str, ...]) -> Column:
+    """Fingerprint that a layout of these paths is found under."""
+    return F.xxhash64(F.lit("\n".join(sorted(paths))))
 
 
 def field_paths(record: Column) -> Column:
-    """Nested field paths of a JSON record: its keys, and for lists of objects the keys of their first object."""
+    """Nested field paths of a JSON record: its keys, and for lists of objects the keys of all their elements.
+
+    Of an element that has all fields of its list only these count, so further fields are ignored.
+    """
     none = F.array().cast("array<string>")
     paths = F.coalesce(F.json_object_keys(record), none)
-    for name in LISTS:
-        inner = F.coalesce(F.json_object_keys(F.get_json_object(record, f"$.{name}[0]")), none)
-        paths = F.concat(paths, F.transform(inner, _under(name)))
+    for name, own in LISTS.items():
+        items = F.coalesce(F.from_json(F.get_json_object(record, f"$.{name}"), "array<string>"), none)
+        each = F.transform(items, lambda m: F.coalesce(F.json_object_keys(m), F.when(m.isNull(), none).otherwise(F.array(F.lit("")))))
+        paths = F.concat(paths, F.transform(F.array_distinct(F.flatten(F.transform(each, _counted(own)))), _under(name)))
     return paths
 
 
+def _counted(own: list[str]):
+    return lambda keys: F.when(F.size(F.array_intersect(keys, F.lit(own))) == len(own), F.lit(own)).otherwise(keys)
+
+
+def schema_paths(schema: StructType, above: str = "") -> list[str]:
+    """Nested field paths of a table's schema, named as in records."""
+    out = []
+    for f in schema.fields:
+        kind, path = f.dataType, above + f.name
+        out.append(path)
+        if isinstance(kind, ArrayType):
+            kind, path = kind.elementType, path + "[]"
+        if isinstance(kind, StructType):
+            out += schema_paths(kind, path + ".")
+    return out
+
+
 def _under(name: str):
     return lambda k: F.concat(F.lit(f"{name}[]."), k)
 
 
 def turns_of_records(records: DataFrame, conv_id: str = "conv_id", record: str = "record") -> DataFrame:
     """(conv_id, turn, role, text) of JSON records in any of the known layouts."""
-    keyed = records.select(F.col(conv_id).cast("long").alias("conv_id"), F.col(record).alias("record"), fingerprint_of(field_paths(F.col(record))).alias("print"))
+    return _mapped(records.select(F.col(conv_id).cast("long").alias("conv_id"), F.col(record).alias("record"), fingerprint_of(field_paths(F.col(record))).alias("print")))
+
+
+def _mapped(keyed: DataFrame) -> DataFrame:
+    """Turns of (conv_id, record, print) by the layout that each print selects."""
     turns = F.lit(None).cast(f"array<{TURN}>")
     for x in LAYOUTS:
-        mine = F.col("print") == F.xxhash64(F.lit("\n".join(sorted(x.paths))))
+        mine = F.col("print") == print_of(x.paths)
         read = F.expr(f"transform(array(from_json(record, '{x.schema}')), r -> {x.turns})[0]")
         turns = F.when(mine, read).otherwise(turns)
     each = keyed.select("conv_id", F.posexplode(turns).alias("turn", "t"))
@@ -97,7 +130,7 @@ def turns_of_records(records: DataFrame, conv_id: str = "conv_id", record: str =
 
 def unmapped(records: DataFrame, record: str = "record") -> DataFrame:
     """Records whose fingerprint selects no layout."""
-    known = [F.xxhash64(F.lit("\n".join(sorted(x.paths)))) for x in LAYOUTS]
+    known = [print_of(x.paths) for x in LAYOUTS]
     p = fingerprint_of(field_paths(F.col(record)))
     hit = F.lit(False)
     for k in known:
@@ -106,13 +139,22 @@ def unmapped(records: DataFrame, record: str = "record") -> DataFrame:
 
 
 def turns_of_table(table: DataFrame) -> DataFrame:
-    """(conv_id, turn, role, text) of a table of turns, or of a table whose columns are one of the layouts."""
-    names = set(table.columns)
-    if set(TURN_ROWS) <= names:
+    """(conv_id, turn, role, text) of a table of turns, or of a table whose columns are one of the layouts.
+
+    The schema's fingerprint selects the mapping, first among tables of turns, then among the layouts of records; a
+    table whose schema has none (say, with maps) is fingerprinted record by record.
+    """
+    paths = F.lit(schema_paths(table.schema))
+    prints = [fingerprint_of(paths, TURN_ROWS), print_of(TURN_ROWS), fingerprint_of(paths), *(print_of(x.paths) for x in LAYOUTS)]
+    as_turns, turn_rows, as_record, *known = table.sparkSession.range(1).select(*(p.alias(f"p{i}") for i, p in enumerate(prints))).first()
+    if as_turns == turn_rows:
         blank = lambda c: F.coalesce(F.col(c).cast("string"), F.lit(""))
         return table.select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), blank("role").alias("role"), blank("text").alias("text"))
     rest = [c for c in table.columns if c != "conv_id"]
-    return turns_of_records(table.select("conv_id", F.to_json(F.struct(*rest), {"ignoreNullFields": "false"}).alias("record")))
+    records = table.select("conv_id", F.to_json(F.struct(*rest), {"ignoreNullFields": "false"}).alias("record"))
+    if as_record in known:
+        return _mapped(records.select(F.col("conv_id").cast("long").alias("conv_id"), "record", F.lit(as_record).alias("print")))
+    return turns_of_records(records)
 
 
 @dataclass(frozen=True)

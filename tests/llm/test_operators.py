@@ -2,6 +2,7 @@
 
 import collections
 import hashlib
+import json
 import random
 import re
 import zlib
@@ -265,3 +266,18 @@ def test_decontamination(spark):
     forced = decontaminate.contamination_digest(table(spark, list(enumerate(texts))), bench)
     spread = {r["doc_id"]: r["n_hit"] for r in decontaminate.contamination(table(spark, list(enumerate(texts))), bench, broadcast_rows=0).collect()}
     assert spread == {r["doc_id"]: r["n_hit"] for r in forced.collect()}
+
+
+def test_chat_lists_of_mixed_elements_and_schemas(spark, monkeypatch):
+    good = [{"role": "user", "content": "a", "value": "z"}, {"role": "assistant", "content": "b"}]
+    lists = [good, [good[0], {"from": "gpt", "value": "lost"}], [{"role": "user"}, good[1]], [good[0], "lost"]]
+    r = spark.createDataFrame([(i, json.dumps({"messages": m})) for i, m in enumerate(lists)], "conv_id long, record string")
+    got = sorted((t["conv_id"], t["turn"], t["role"], t["text"]) for t in chat.turns_of_records(r).collect())
+    assert got == [(0, 0, "user", "a"), (0, 1, "assistant", "b"), (2, 0, "user", ""), (2, 1, "assistant", "b")]
+    assert {x["conv_id"] for x in chat.unmapped(r).collect()} == {1, 3}
+    asked, real = [], chat.fingerprint_of
+    monkeypatch.setattr(chat, "fingerprint_of", lambda *a: asked.append(a) or real(*a))
+    rows = chat.turns_of_table(spark.createDataFrame([(5, 0, "user", "x")], "conv_id long, turn int, role string, text string"))
+    assert asked and [tuple(t) for t in rows.collect()] == [(5, 0, "user", "x")]
+    nested = spark.createDataFrame([(6, [("user", "x"), ("assistant", "y")])], "conv_id long, messages array<struct<role:string,content:string>>")
+    assert sorted(t["text"] for t in chat.turns_of_table(nested).collect()) == ["x", "y"]
