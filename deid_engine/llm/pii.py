@@ -20,7 +20,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from deid_engine.llm.arrays import let, prefix_sums
+from deid_engine.llm.arrays import let, prefix_maxima, prefix_sums
 
 SPAN = "array<struct<kind:string,start:int,end:int,value:string>>"
 #: The base kinds in their order. Starting only at the edge of a run of characters that may begin a
@@ -39,7 +39,7 @@ WIDE = {
     "ipv6": r"(?<![0-9A-Fa-f:])(?:[0-9A-Fa-f]{1,4}:){3,7}[0-9A-Fa-f]{1,4}(?![0-9A-Fa-f:])",
     "national_id": r"(?<![0-9A-Za-z-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9A-Za-z-])",
     "bank": r"(?<![0-9A-Za-z])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![0-9A-Za-z])",
-    "secret": r"(?<![A-Za-z0-9_+/-])[A-Za-z0-9_+/-]{20,200}+={0,2}(?![A-Za-z0-9_+/-])",
+    "secret": r"(?<![A-Za-z0-9_+/-])[A-Za-z0-9_+/-]{20,}+={0,2}(?![A-Za-z0-9_+/-])",
 }
 WIDE_PRESENT = r"[\[(]at[\])]|[0-9]{3}[ .-][0-9]{4}|[0-9A-Fa-f]:[0-9A-Fa-f]{1,4}:|[0-9]{3}-[0-9]{2}-[0-9]{4}|[A-Z]{2}[0-9]{2} ?[A-Z0-9]{4}|[A-Za-z0-9_+/-]{20}"
 KINDS = [*BASE, *(k for k in WIDE if k not in BASE)]
@@ -309,7 +309,8 @@ def redact(docs: DataFrame) -> DataFrame:
 
     def pieces(spans: Column) -> Column:
         # a span that begins before an earlier one ends adds nothing but its reach
-        reach = F.transform(spans, lambda s, i: F.struct(s["kind"].alias("kind"), s["start"].alias("start"), s["end"].alias("end"), F.coalesce(F.array_max(F.transform(F.slice(spans, F.greatest(i - 30, F.lit(1)), F.least(i, F.lit(31))), lambda p: p["end"])), F.lit(0)).alias("upto")))
+        before = prefix_maxima(F.transform(spans, lambda s: s["end"].cast("long")))
+        reach = F.zip_with(spans, before, lambda s, b: F.struct(s["kind"].alias("kind"), s["start"].alias("start"), b.cast("int").alias("upto")))
         part = lambda s: F.concat(F.substring(text, s["upto"] + 1, F.greatest(s["start"] - s["upto"], F.lit(0))), F.when(s["start"] >= s["upto"], F.concat(F.lit("["), F.upper(s["kind"]), F.lit("]"))).otherwise(F.lit("")))
         last = F.coalesce(F.array_max(F.transform(spans, lambda s: s["end"])), F.lit(0))
         tail = F.substring(text, last + 1, F.length(text))

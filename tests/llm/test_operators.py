@@ -281,3 +281,10 @@ def test_chat_lists_of_mixed_elements_and_schemas(spark, monkeypatch):
     assert asked and [tuple(t) for t in rows.collect()] == [(5, 0, "user", "x")]
     nested = spark.createDataFrame([(6, [("user", "x"), ("assistant", "y")])], "conv_id long, messages array<struct<role:string,content:string>>")
     assert sorted(t["text"] for t in chat.turns_of_table(nested).collect()) == ["x", "y"]
+
+
+def test_pii_reach_and_length_have_no_bound(spark):
+    key = "".join(random.Random(3).choice("abcdefABCDEFGHIJKLMNOP0123456789") for _ in range(400))
+    d = spark.createDataFrame([(1, "mail " + ".".join(["1.2.3.4"] * 700) + "@example.org now"), (2, f'token = "{key}" end')], "doc_id long, text string")
+    out = {r["doc_id"]: r["text"] for r in pii.redact(d).collect()}
+    assert out[1] == "mail [EMAIL] now" and out[2] == 'token = "[SECRET]" end'
