@@ -1,15 +1,19 @@
 """N-gram Jaccard self-join with Bayesian candidate pruning.
 
-Documents with equal shingle sets collapse to one representative. MinHash bands only link representatives into
-candidate groups (each to the smallest of its bucket, so a bucket of g members gives g - 1 links, never pairs).
-Groups are cut into blocks of bounded shingle weight and every pair of blocks is one task. There all pairs
+Documents with equal shingle sets collapse to one representative. Each bucket of a MinHash band is named by its
+smallest member, its hub, and a group is what shares a bucket with one hub: the neighbours of one document, so
+groups do not chain and do not grow with the corpus around them, and the many buckets of one cluster fall together.
+Groups are cut into blocks of bounded weight and rows, and every pair of blocks is one task. There all pairs
 compare their MinHash values a few at a time; a pair is dropped as soon as the posterior probability that its
 similarity reaches the threshold (uniform prior) falls below the tolerance, and the rest is verified exactly on
-the shingle sets. Only per-document counts and spanning links leave a task; no pair is ever a row.
+the shingle sets. A pair that shares several hubs counts under the least of them. Only per-document counts and
+spanning links leave a task; no pair is ever a row.
 
 Words are the runs between ASCII blanks; a shingle is five words, or the whole text where it has fewer.
 Defined results: documents without words (null, empty, blanks) have no links and are their own class; copies
-count as links of each other; repeated rows each give a row; other columns are ignored, whatever their names.
+count as links of each other; repeated rows each give a row; where rows share a doc_id and differ in shingles, or
+have none, each row is a document of its own and its class is named by the smallest doc_id in it (null where there
+is none); other columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -25,7 +29,7 @@ from pyspark.sql import functions as F
 
 from deid_engine.llm.common import BASE_B, mix64, prefix_hash, sliced, span_hash, word_hashes
 from deid_engine.operators.components import connected_components
-from deid_engine.session import materialize, ship_package
+from deid_engine.session import ship_package, stored
 
 BANDS, ROWS = 32, 5
 N_HASH = BANDS * ROWS
@@ -124,7 +128,7 @@ class PairVerifier:
         order = np.argsort(col, kind="stable")
         row, col = row[order], col[order]
         out = np.zeros((len(a), len(b)), dtype=np.float32)
-        width = 8192
+        width = max(256, min(8192, (1 << 22) // (len(a) + len(b))))  # tables of 16 MB
         top = int(col[-1]) + 1 if len(col) else 0
         for c in range(0, top, width):
             s, e = np.searchsorted(col, [c, c + width])
@@ -148,11 +152,27 @@ def _roots(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
     return root
 
 
-def similarity_join(docs: DataFrame, threshold: str = "0.8", tolerance: float = 1e-9, shingle: int = 5, block_weight: int = 200_000, batch_bytes: int = 4 << 20) -> DataFrame:
+def _slices(batches: Iterator[pa.RecordBatch], max_bytes: int) -> Iterator[pa.RecordBatch]:
+    for b in batches:
+        step = max(1, b.num_rows * max_bytes // max(1, b.nbytes))
+        for at in range(0, b.num_rows, step):
+            yield b.slice(at, step)
+
+
+def _by_row(docs: DataFrame, **options) -> DataFrame:
+    """The join over rows instead of ids, for tables in which a doc_id stands for different documents."""
+    rows = stored(docs.select(F.monotonically_increasing_id().alias("row_id"), "doc_id", "text"))
+    got = stored(similarity_join(rows.select(F.col("row_id").alias("doc_id"), "text"), **options))
+    got = rows.select("row_id", F.col("doc_id").alias("own")).join(got.withColumnRenamed("doc_id", "row_id"), "row_id")
+    least = stored(got.groupBy("class_id").agg(F.min("own").alias("least")))
+    return got.join(least, "class_id").select(F.col("own").alias("doc_id"), F.col("least").alias("class_id"), "n_links")
+
+
+def similarity_join(docs: DataFrame, threshold: str = "0.8", tolerance: float = 1e-9, shingle: int = 5, block_weight: int = 200_000, block_rows: int = 1024, batch_bytes: int = 1 << 20) -> DataFrame:
     """doc_id, class_id, n_links for every row of docs(doc_id, text).
 
     n_links: other documents whose similarity is at least the threshold, copies included; class_id: the smallest
-    doc_id that can be reached over links.
+    doc_id that can be reached over links. A block holds block_weight shingles or block_rows documents on average.
     """
     ship_package(docs.sparkSession)
     limit = Fraction(threshold)
@@ -178,32 +198,35 @@ def similarity_join(docs: DataFrame, threshold: str = "0.8", tolerance: float =
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(digest[0].view(np.int64)), pa.array(digest[1].view(np.int64)), pa.array(n), lists], names=["doc_id", "d1", "d2", "n", "bands"])
 
     plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    signed = materialize(plain.mapInArrow(sign, "doc_id long, d1 long, d2 long, n long, bands array<long>"))
+    signed = stored(plain.mapInArrow(sign, "doc_id long, d1 long, d2 long, n long, bands array<long>"))
+    differ = (F.min("d1") != F.max("d1")) | (F.min("d2") != F.max("d2"))
+    if not signed.groupBy("doc_id").agg(differ.alias("torn")).where("torn OR doc_id IS NULL").isEmpty():
+        return _by_row(plain, threshold=threshold, tolerance=tolerance, shingle=shingle, block_weight=block_weight, block_rows=block_rows, batch_bytes=batch_bytes)
     worded = signed.where(F.col("n") > 0)
-    reps = materialize(worded.groupBy("d1", "d2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"), F.first("n").alias("n"), F.first("bands").alias("bands")))
-
-    keyed = reps.select("rep", F.explode("bands").alias("key"))
-    hubs = keyed.groupBy("key").agg(F.min("rep").alias("hub"), F.count("*").alias("c")).where("c > 1").select("key", "hub")
-    stars = keyed.join(hubs, "key").where(F.col("rep") != F.col("hub")).select(F.col("hub").alias("a"), F.col("rep").alias("b"))
-    groups = connected_components(stars)
+    reps = stored(worded.groupBy("d1", "d2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"), F.first("n").alias("n"), F.first("bands").alias("bands")))
 
-    member = groups.select(F.col("node").alias("rep"), F.col("label").alias("grp")).join(reps.select("rep", "copies", "n"), "rep")
-    blocks = member.groupBy("grp").agg(F.ceil(F.sum("n") / F.lit(block_weight)).cast("int").alias("nb"))
+    # what is joined below is stored after its aggregation, so that the planner may split a hot key's partition
+    keyed = reps.select("rep", "n", F.explode("bands").alias("key"))
+    hubs = stored(keyed.groupBy("key").agg(F.min("rep").alias("hub"), F.count("*").alias("c")).where("c > 1").select("key", "hub"))
+    members = stored(keyed.join(hubs, "key").select("rep", "n", "hub").distinct())
+    blocks = stored(members.groupBy("hub").agg(F.greatest(F.ceil(F.sum("n") / F.lit(block_weight)), F.ceil(F.count("*") / F.lit(block_rows))).cast("int").alias("nb")))
     # which block a member is in comes from its id's hash, so no task has to see a whole group
-    placed = member.join(blocks, "grp").withColumn("blk", F.pmod(F.xxhash64("rep"), F.col("nb")).cast("int"))
+    place = F.struct("hub", "nb", F.pmod(F.xxhash64("rep", "hub"), F.col("nb")).cast("int").alias("blk"))
+    placed = members.join(blocks, "hub").select("rep", place.alias("place")).groupBy("rep").agg(F.array_sort(F.collect_list("place")).alias("places"))
+    placed = placed.join(reps.select("rep", "copies"), "rep")
 
     def expand(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in sliced(batches, "text", batch_bytes):
             sets, off = shingle_sets(b.column(1), shingle)
             sig = signatures(sets, off)
             s = [sets[x:y].tobytes() for x, y in zip(off[:-1].tolist(), off[1:].tolist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([*(b.column(c) for c in (0, 2, 3, 4, 5)), pa.array(s, pa.binary()), pa.array([r.tobytes() for r in sig], pa.binary())], names=["rep", "copies", "grp", "nb", "blk", "shingles", "sig"])
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), b.column(3), pa.array(s, pa.binary()), pa.array([r.tobytes() for r in sig], pa.binary())], names=["rep", "copies", "places", "shingles", "sig"])
 
-    # one row of a repeated doc_id stands for its text: the digest below is that of the representative
-    texts = plain.join(placed.select(F.col("rep").alias("doc_id"), "copies", "grp", "nb", "blk"), "doc_id").select("doc_id", "text", "copies", "grp", "nb", "blk")
-    texts = texts.where(F.length(F.trim("text")) > 0)
-    wide = texts.mapInArrow(expand, "rep long, copies long, grp long, nb int, blk int, shingles binary, sig binary")
-    pairs = wide.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("nb") - 1))).select("rep", "copies", "grp", F.least("blk", "other").alias("bi"), F.greatest("blk", "other").alias("bj"), "blk", "shingles", "sig")
+    texts = plain.join(placed, plain["doc_id"] == placed["rep"]).select("doc_id", "text", "copies", "places")
+    wide = texts.mapInArrow(expand, "rep long, copies long, places array<struct<hub:long,nb:int,blk:int>>, shingles binary, sig binary")
+    once = wide.select("rep", "copies", F.transform("places", lambda x: x["hub"]).alias("hubs"), F.explode("places").alias("p"), "shingles", "sig")
+    pairs = once.select("rep", "copies", "hubs", F.col("p.hub").alias("hub"), F.col("p.blk").alias("blk"), F.explode(F.sequence(F.lit(0), F.col("p.nb") - 1)).alias("other"), "shingles", "sig")
+    pairs = pairs.select("rep", "copies", "hub", F.least("blk", "other").alias("bi"), F.greatest("blk", "other").alias("bj"), "blk", F.filter("hubs", lambda h: h < F.col("hub")).alias("earlier"), "shingles", "sig")
 
     def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         check = PairVerifier(limit, tolerance)
@@ -220,12 +243,15 @@ def similarity_join(docs: DataFrame, threshold: str = "0.8", tolerance: float =
             two = one if bi == bj else sorted((r for r in rows if r[5] == bj), key=lambda r: r[0])
             if not one or not two:
                 return None
-            sig = [np.stack([np.frombuffer(r[7], np.uint32) for r in side]) for side in (one, two)]
-            sh = [[np.frombuffer(r[6], np.uint64) for r in side] for side in (one, two)]
+            sig = [np.stack([np.frombuffer(r[8], np.uint32) for r in side]) for side in (one, two)]
             i, j = check.candidates(sig[0], sig[1], bi == bj)
+            before = [[np.array(r[6], dtype=np.int64) for r in side] for side in (one, two)]
+            if len(i) and all(any(len(x) for x in side) for side in before):
+                other = check._by_matrix(*before)[i, j] == 0
+                i, j = i[other], j[other]
             if not len(i):
                 return None
-            ok = check.linked(i, j, *sh)
+            ok = check.linked(i, j, *([np.frombuffer(r[7], np.uint64) for r in side] for side in (one, two)))
             i, j = i[ok], j[ok]
             if not len(i):
                 return None
@@ -244,7 +270,7 @@ def similarity_join(docs: DataFrame, threshold: str = "0.8", tolerance: float =
             return pa.RecordBatch.from_arrays([pa.array(ids[hit]), pa.array(root[hit]), pa.array(links[hit].astype(np.int64))], names=["rep", "root", "links"])
 
         key, rows = None, []
-        for b in batches:
+        for b in _slices(batches, batch_bytes):
             for r in zip(*(c.to_pylist() for c in b.columns), strict=True):
                 if r[2:5] != key:
                     if (got := finish(rows)) is not None:
@@ -254,8 +280,8 @@ def similarity_join(docs: DataFrame, threshold: str = "0.8", tolerance: float =
         if (got := finish(rows)) is not None:
             yield got
 
-    dealt = pairs.repartition("grp", "bi", "bj").sortWithinPartitions("grp", "bi", "bj")
-    found = materialize(dealt.mapInArrow(verify, "rep long, root long, links long"))
+    dealt = pairs.repartition("hub", "bi", "bj").sortWithinPartitions("hub", "bi", "bj")
+    found = stored(dealt.mapInArrow(verify, "rep long, root long, links long"))
     links = found.groupBy("rep").agg(F.sum("links").alias("links"))
     classes = connected_components(found.select(F.col("root").alias("a"), F.col("rep").alias("b")))
     per_rep = reps.select("rep", "d1", "d2", "copies").join(links, "rep", "left").join(classes.select(F.col("node").alias("rep"), "label"), "rep", "left")

@@ -211,15 +211,21 @@ def identify(docs: DataFrame, per_language: int = 400, batch_bytes: int = 4 << 2
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), held.alias("held_out"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, held_out boolean, lang_pred string, score double")
 
 
-def keep_identified(docs: DataFrame, per_language: int = 400, batch_bytes: int = 4 << 20) -> DataFrame:
-    """The rows of docs, all columns, whose language is not `und`."""
+def keep_identified(docs: DataFrame, per_language: int = 400, min_score: float = 0.2, batch_bytes: int = 1 << 20) -> DataFrame:
+    """The rows of docs, all columns, whose language was recognised: not `und`, and with a score of min_score or more.
+
+    Only the text goes to the Python workers, and only the score comes back.
+    """
+    spark = docs.sparkSession
     model = train(training_rows(docs, per_language))
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    shared = spark.sparkContext.broadcast(model)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def scores(texts: pa.Array) -> pa.Array:
         m = shared.value
-        for b in sliced(batches, "text", batch_bytes):
-            lang = m.predict(b.column(b.schema.get_field_index("text")))[0] if m else ["und"] * b.num_rows
-            yield b.filter(pa.array([x != "und" for x in lang]))
+        out = [np.zeros(0)]
+        for b in sliced([pa.RecordBatch.from_arrays([texts], names=["text"])], "text", batch_bytes):
+            lang, score = m.predict(b.column(0)) if m else (["und"] * b.num_rows, np.zeros(b.num_rows))
+            out.append(np.where(np.array(lang, dtype=object) == "und", -1.0, score))
+        return pa.array(np.concatenate(out))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.where(F.arrow_udf(scores, "double")(F.col("text").cast("string")) >= min_score)

@@ -8,7 +8,7 @@ def test_stages(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     assert len(pipe.STAGES) == 5
     one = pipe.language_id(spark, docs, sf)
-    assert one.columns == docs.columns and one.count() == langid.identify(docs).where("lang_pred <> 'und'").count()
+    assert one.columns == docs.columns and one.count() == langid.identify(docs).where("lang_pred <> 'und' AND score >= 0.2").count()
     two = pipe.ngram_jaccard(spark, docs, sf).cache()
     classes = jaccard.similarity_join(docs)
     assert {r["doc_id"] for r in two.collect()} == {r["class_id"] for r in classes.collect()}
