@@ -19,7 +19,7 @@ COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents of no language (null, or without a letter) go."""
+    """Documents whose language is not recognised go: null, without a letter, or scored below keep_identified's bound."""
     return keep_identified(docs.select(*COLUMNS))
 
 
