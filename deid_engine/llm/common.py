@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import ctypes
+import ctypes.util
+import functools
 from collections.abc import Iterator
 
 import numpy as np
@@ -23,6 +26,21 @@ def sliced(batches: Iterator[pa.RecordBatch], column: str, max_bytes: int) -> It
             end = max(at + 1, min(end, n))
             yield batch.slice(at, end - at)
             at = end
+    release()
+
+
+def release() -> None:
+    """Give memory that a worker no longer needs back to the system: it stays alive beside the tasks that follow."""
+    _POWERS.clear()
+    pa.default_memory_pool().release_unused()
+    if (trim := _malloc_trim()) is not None:
+        trim(0)
+
+
+@functools.cache
+def _malloc_trim():
+    libc = ctypes.util.find_library("c")
+    return getattr(ctypes.CDLL(libc), "malloc_trim", None) if libc else None
 
 
 def text_offsets(col: pa.Array) -> tuple[np.ndarray, np.ndarray]:

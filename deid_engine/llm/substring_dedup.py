@@ -86,7 +86,7 @@ def _window_rows(col: pa.Array, window: int):
     return doc, name[anchor].view(np.int64), ctx.view(np.int64), lo - off[doc], hi - off[doc]
 
 
-def repeated_spans(docs: DataFrame, window: int = 50, batch_bytes: int = 4 << 20) -> DataFrame:
+def repeated_spans(docs: DataFrame, window: int = 50, batch_bytes: int = 1 << 20) -> DataFrame:
     """(doc_id, lo, end): word spans whose windows also start in a document of smaller id. Spans may overlap."""
     if window < 2 * RADIUS + LONGEST:
         raise ValueError(f"window must be at least {2 * RADIUS + LONGEST} words")
@@ -130,7 +130,7 @@ def repeated_spans(docs: DataFrame, window: int = 50, batch_bytes: int = 4 << 20
     return settled.unionByName(matched)
 
 
-def remove_repeats(docs: DataFrame, window: int = 50, keep_text: bool = True, batch_bytes: int = 4 << 20) -> DataFrame:
+def remove_repeats(docs: DataFrame, window: int = 50, keep_text: bool = True, batch_bytes: int = 1 << 20) -> DataFrame:
     """doc_id, n_words, n_removed, kept_sha256 and (keep_text) the kept words joined by blanks."""
     spans = repeated_spans(docs, window, batch_bytes).groupBy("doc_id").agg(F.collect_set(F.struct("lo", "end")).alias("spans"))
     plain = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))

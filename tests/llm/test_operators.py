@@ -17,7 +17,7 @@ SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, se
 
 
 def table(spark, rows):
-    return spark.createDataFrame([(i, t, "en" if i % 2 else "de", "s", None, "x", "y") for i, t in rows], SCHEMA)
+    return spark.createDataFrame([(i, t, "en" if (i or 0) % 2 else "de", "s", None, "x", "y") for i, t in rows], SCHEMA)
 
 
 def passage(seed, n):
@@ -185,27 +185,62 @@ def test_repeated_words(docs):
     assert collections.Counter((r["doc_id"], r["n_words"], r["n_removed"], r["kept_sha256"]) for r in got) == want
 
 
-@pytest.mark.parametrize("most", [500, 1])
-def test_repeated_bytes(docs, most):
-    texts = [(i, (t or "").encode()) for i, t in fixture()]
+def brute_repeated_bytes(texts):
     count = collections.Counter(t[k : k + 400] for _, t in texts for k in range(len(t) - 399))
+    where = collections.defaultdict(set)
+    for i, t in texts:
+        for k in range(len(t) - 255):
+            where[t[k : k + 256]].add(i)
     want = collections.Counter()
     for i, t in texts:
-        gone = bytearray(len(t))
+        gone, other = bytearray(len(t)), bytearray(len(t))
         for k in range(len(t) - 399):
             if count[t[k : k + 400]] > 1:
                 gone[k : k + 400] = b"\1" * 400
+        for k in range(len(t) - 255):
+            if len(where[t[k : k + 256]]) > 1:
+                other[k : k + 256] = b"\1" * 256
         left = bytes(c for c, g in zip(t, gone, strict=True) if not g)
-        want[i, len(t), sum(gone), len(re.findall(b"\1+", bytes(gone))), hashlib.sha256(left).hexdigest()] += 1
-    got = suffix_dedup.remove_repeats(docs, most_segments=most).collect()
-    assert collections.Counter((r["doc_id"], r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in got) == want
+        want[i, len(t), sum(gone), len(re.findall(b"\1+", bytes(gone))), hashlib.sha256(left).hexdigest(), sum(other)] += 1
+    return want
+
+
+def removed_bytes(docs, **options):
+    return collections.Counter((r["doc_id"], r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"], r["n_shared"]) for r in suffix_dedup.remove_repeats(docs, **options).collect())
+
+
+@pytest.mark.parametrize("group", [1 << 20, 1])
+def test_repeated_bytes(spark, group):
+    p = passage(21, 70)  # some 380 bytes: shared, and removed only with what is around it
+    q = passage(22, 120)
+    more = [(100 + k, f"{passage(30 + k, 20)} {p} {passage(60 + k, 20)}") for k in range(5)] + [(120 + k, f"{passage(80 + k, 9)} {q} {passage(90 + k, k)}") for k in range(6)]
+    more += [(130, f"{q} x {q}"), (131, "z" * 3000), (131, "z" * 3000), (132, "yz" * 700)]
+    rows = fixture() + more
+    assert removed_bytes(table(spark, rows), group_bytes=group) == brute_repeated_bytes([(i, (t or "").encode()) for i, t in rows])
+
+
+def test_repeated_bytes_where_an_id_has_two_texts(spark):
+    p = passage(5, 100)
+    rows = [(1, p), (1, "other " + p), (None, p[:500]), (2, None)]
+    got = removed_bytes(table(spark, rows))
+    want = brute_repeated_bytes([(k, (t or "").encode()) for k, (_, t) in enumerate(rows)])
+    assert got == collections.Counter({(rows[k[0]][0], *k[1:]): n for k, n in want.items()})
 
 
 def test_two_stage_order_equals_plain_sort():
     r = random.Random(2)
-    for _ in range(200):
-        t = bytes(r.choice(b"ab") for _ in range(r.randint(1, 40)))
-        assert suffix_dedup.two_stage_order(t, list(range(len(t))), 99) == sorted(range(len(t)), key=lambda i: t[i:])
+    for _ in range(300):
+        letters = r.choice([b"ab", b"abc", b"a", bytes(range(245))])
+        parts = [bytes(r.choice(letters) for _ in range(r.randint(5, 60))) for _ in range(r.randint(1, 6))]
+        parts += [parts[0][: r.randint(5, len(parts[0]))]]
+        depth, starts = r.choice([8, 5, 13, 3]), np.array([r.randint(0, len(p)) for p in parts])
+        s = suffix_dedup.SortedSuffixes(np.frombuffer(b"".join(parts), np.uint8), np.array([len(p) for p in parts]), starts, depth)
+        every = [parts[p][i : i + depth] for p, i in zip(s.part, s.wanted - s.base[s.part], strict=True)]
+        got = [every[k] for k in s.order]
+        assert got == sorted(every) and sorted(s.order.tolist()) == list(range(len(every)))
+        if got:
+            common = [next((k for k in range(min(len(a), len(b))) if a[k] != b[k]), min(len(a), len(b))) for a, b in zip(got[:-1], got[1:], strict=True)]
+            assert s.common_prefixes().tolist() == common
 
 
 def test_order_minhash(spark, docs):
