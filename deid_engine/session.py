@@ -10,6 +10,7 @@ import zipfile
 from pyspark.sql import DataFrame, SparkSession
 
 _SHIPPED: set[str] = set()
+ARROW_BYTES = 8 << 20
 
 
 def build_session(app: str = "deid_engine", cores: int | str = "*", shuffle_partitions: int = 8) -> SparkSession:
@@ -28,10 +29,18 @@ def build_session(app: str = "deid_engine", cores: int | str = "*", shuffle_part
 
 
 def ship_package(spark: SparkSession) -> None:
-    """Give the Python workers this package once per application, wherever they run."""
+    """Give the Python workers this package once per application, wherever they run.
+
+    Arrow batches are held to ARROW_BYTES where the session has a greater bound: a batch is held by the JVM and by a
+    worker at a time, outside the heap.
+    """
     sc = spark.sparkContext
     if sc.applicationId in _SHIPPED:
         return
+    name = "spark.sql.execution.arrow.maxBytesPerBatch"
+    bound = spark.conf.get(name).lower().removesuffix("b")
+    if bound.isdigit() and int(bound) > ARROW_BYTES:
+        spark.conf.set(name, str(ARROW_BYTES))
     root = os.path.dirname(os.path.abspath(__file__))
     path = os.path.join(tempfile.mkdtemp(prefix="deid_engine_"), "deid_engine_package.zip")
     with zipfile.ZipFile(path, "w") as z:
