@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -20,6 +20,10 @@ class Hierarchy:
     def height(self) -> int:
         return {"bands": len(self.steps) + 1, "prefix": len(self.steps) + 1 if self.steps else 5, "flat": 1, "date": 4, "taxonomy": len(self.steps)}[self.kind]
 
+    def renamed(self, attr: str) -> Hierarchy:
+        """The same levels over another column."""
+        return replace(self, attr=attr)
+
     def column(self, level: int) -> Column:
         c = F.col(self.attr)
         if level == 0:

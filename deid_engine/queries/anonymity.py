@@ -54,10 +54,49 @@ _recoded("mondrian_k5_plain_cut", 5, rule="plain")
 _recoded("mondrian_k10_levels", 10, local=200)
 
 
-@query("mondrian_entropy_l2")
-def mondrian_entropy(spark, d):
-    p = coded(spark, d)
-    return mon.group_bounds(p, QI, mon.recode(p, QI, mon.Principle(5, entropy_l=2.0), "sa"))
+#: Conditions of further principles on one side of a cut, for DuckDB: c counts by sensitive value, q their shares in the table, n the side's rows.
+_TOP, _TAIL = "max(c)", "coalesce(list_sum(list_sort(list(c), 'DESC')[{0}:]), 0)"
+_ENTROPY = "ln(sum(c)) - sum(c * ln(c)) / sum(c)"
+_DISTANCE = "(sum(abs(c / CAST(n AS DOUBLE) - q)) + 1 - sum(q)) / 2"
+
+
+def _recoded_by(name, principle, having):
+    @query(name, mon.recursive_sql(f"SELECT age, gender, zipcode, sa FROM ({CODED}) s", QI, principle.k, principle.distinct_l, having=having))
+    def run(spark, d):
+        p = coded(spark, d)
+        return mon.group_bounds(p, QI, mon.recode(p, QI, principle, "sa", local_cells=2000))
+
+
+_recoded_by("mondrian_entropy_l2", mon.Principle(5, entropy_l=2.0), f"{_ENTROPY} >= ln(2) - 1e-9")
+_recoded_by("mondrian_recursive", mon.Principle(5, recursive=(2.0, 2)), f"{_TOP} < 2 * {_TAIL.format(2)}")
+_recoded_by("mondrian_t", mon.Principle(5, t=0.3), f"{_DISTANCE} <= 0.3 + 1e-9")
+_recoded_by("mondrian_conjunction", mon.Principle(5, 3, t=0.4), f"{_DISTANCE} <= 0.4 + 1e-9")
+
+
+def _hierarchy_sql(source: str, k: int, rounds: int = 18) -> str:
+    """Splits of age at its median and of gender and zip code into the children of the covering node, unrolled."""
+    ctes = [f"p0 AS MATERIALIZED (SELECT age, gender, zipcode, '1' AS g FROM ({source}) src)", "dom AS (SELECT max(age) - min(age) AS w FROM p0)"]
+    prefix = "greatest(" + ", ".join(f"CASE WHEN count(DISTINCT substr(zipcode, 1, {x})) = 1 THEN {x} ELSE 0 END" for x in range(1, 6)) + ")"
+    for r in range(rounds):
+        ctes.append(f"m{r} AS MATERIALIZED (SELECT g, quantile_disc(age, 0.5) AS med, max(age) AS hi, min(age) AS lo, count(DISTINCT gender) AS sexes, {prefix} AS pre FROM p{r} GROUP BY g)")
+        ctes.append(f"c{r} AS MATERIALIZED (SELECT m.g, hi, lo, sexes, pre, CASE WHEN med = hi THEN max(CASE WHEN age < hi THEN age END) ELSE med END AS cut FROM m{r} m JOIN p{r} p ON p.g = m.g GROUP BY ALL, med)".replace(" GROUP BY ALL, med", " GROUP BY m.g, hi, lo, sexes, pre, med"))
+        options = [
+            f"SELECT p.g, 0 AS j, (hi - lo) / CAST((SELECT w FROM dom) AS DOUBLE) AS width, CASE WHEN age <= cut THEN '0' ELSE '1' END AS child FROM p{r} p JOIN c{r} c ON p.g = c.g WHERE hi > lo",
+            f"SELECT p.g, 1, 1.0, gender FROM p{r} p JOIN c{r} c ON p.g = c.g WHERE sexes > 1",
+            f"SELECT p.g, 2, (5 - pre) / 5.0, substr(zipcode, 1, pre + 1) FROM p{r} p JOIN c{r} c ON p.g = c.g WHERE pre < 5",
+        ]
+        ctes.append(f"a{r} AS MATERIALIZED (SELECT g, j, CAST(width AS DOUBLE) AS width FROM (SELECT g, j, width, child, count(*) AS n FROM ({' UNION ALL '.join(options)}) o GROUP BY ALL) GROUP BY g, j, width HAVING min(n) >= {k} AND count(*) > 1)")
+        ctes.append(f"b{r} AS MATERIALIZED (SELECT g, j FROM (SELECT *, row_number() OVER (PARTITION BY g ORDER BY width DESC, j) AS rn FROM a{r}) WHERE rn = 1)")
+        child = "CASE j WHEN 0 THEN CASE WHEN age <= cut THEN '0' ELSE '1' END WHEN 1 THEN gender ELSE substr(zipcode, 1, pre + 1) END"
+        ctes.append(f"p{r + 1} AS MATERIALIZED (SELECT age, gender, zipcode, CASE WHEN j IS NULL THEN p.g ELSE p.g || '/' || {child} END AS g FROM p{r} p JOIN c{r} c ON p.g = c.g LEFT JOIN b{r} b ON p.g = b.g)")
+    return f"WITH {', '.join(ctes)} SELECT CAST(min(age) AS BIGINT) AS age_lo, CAST(max(age) AS BIGINT) AS age_hi, min(gender) AS gender_lo, max(gender) AS gender_hi, min(zipcode) AS zipcode_lo, max(zipcode) AS zipcode_hi, count(*) AS n FROM p{rounds} GROUP BY g"
+
+
+@query("mondrian_hier", _hierarchy_sql(f"SELECT age, gender, zipcode FROM ({synth.PERSONS}) q", 5))
+def mondrian_hier(spark, d):
+    """Median splits of age, hierarchy-constrained splits of gender and zip code."""
+    p = synth.persons(spark, d)
+    return mon.group_bounds(p, QI, mon.recode_by_hierarchy(p, QI, {h.attr: h for h in H[1:]}, mon.Principle(5)))
 
 
 def _lattice(name, need, sensitive=None, minimal=False):
@@ -228,9 +267,13 @@ def risk_prosecutor(spark, d):
 
 @query("audit_splits")
 def audit_splits(spark, d):
+    """Every cut that was considered, region by region: attribute, normalised range, median, bounds and verdict."""
     rows: list = []
-    mon.recode(coded(spark, d), QI, mon.Principle(5), local_cells=200, audit=rows)
-    return spark.createDataFrame([tuple(map(int, r)) for r in rows], "round int, split long, left long")
+    mon.recode(coded(spark, d), QI, mon.Principle(5), local_cells=0, audit=rows)
+    out = spark.createDataFrame([], mon.AUDIT)
+    for r in rows:
+        out = out.unionByName(r)
+    return out
 
 
 @query("audit_lattice")
