@@ -4,6 +4,9 @@ Rows are compressed once to the finest cuboid; every later count is rolled up fr
 attributes: nodes whose smaller projections all passed, stratum by stratum of total height, one job a stratum. A
 passing node marks its generalisations. Where tuples may be suppressed, marking and the subset test are only used
 for principles that stay met under generalisation with suppression (record counts and distinct values).
+
+Defined results: a null attribute generalises to null below the top and groups with its like; a null sensitive value is
+one more value; without rows every node passes; repeated rows count each; other columns are kept by `apply_node`.
 """
 
 from __future__ import annotations
@@ -15,6 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from deid_engine.operators.hierarchy import Hierarchy
+from deid_engine.operators.mondrian import NO_VALUE, Principle
 from deid_engine.session import materialize
 
 Node = tuple[tuple[int, int], ...]  # (attribute number, level), ascending attribute numbers
@@ -26,10 +30,15 @@ class Requirement:
     distinct_l: int = 1
     entropy_l: float = 0.0
     max_suppress: int = 0
+    recursive: tuple[float, int] | None = None
 
     @property
     def monotone(self) -> bool:
-        return self.max_suppress == 0 or self.entropy_l <= 1
+        return self.max_suppress == 0 or (self.entropy_l <= 1 and not self.recursive)
+
+    @property
+    def principle(self) -> Principle:
+        return Principle(self.k, self.distinct_l, self.entropy_l, self.recursive)
 
 
 @dataclass
@@ -51,7 +60,7 @@ class LatticeResult:
 def base_cuboid(df: DataFrame, hierarchies: tuple[Hierarchy, ...], sensitive: str | None) -> DataFrame:
     keep = [h.attr for h in hierarchies] + [c for h in hierarchies if h.kind == "taxonomy" for c in h.steps[:-1]]
     keep = list(dict.fromkeys(keep))
-    sa = F.col(sensitive).cast("string") if sensitive else F.lit("")
+    sa = F.coalesce(F.col(sensitive).cast("string"), F.lit(NO_VALUE)) if sensitive else F.lit("")
     return df.select(*keep, sa.alias("sa")).groupBy(*keep, "sa").agg(F.count("*").alias("cnt"))
 
 
@@ -62,11 +71,7 @@ def evaluate(cuboid: DataFrame, nodes: list[Node], hierarchies: tuple[Hierarchy,
         part = nodes[at : at + per_job]
         keys = [F.struct(F.lit(i).alias("node"), F.to_json(F.array(*(hierarchies[a].column(lv) for a, lv in n)), {"ignoreNullFields": "false"}).alias("key")) for i, n in enumerate(part)]
         rolled = cuboid.select("sa", "cnt", F.explode(F.array(*keys)).alias("x")).groupBy("x.node", "x.key", "sa").agg(F.sum("cnt").alias("c"))
-        total = F.sum("c")
-        bad = (total < need.k) | (F.count("sa") < need.distinct_l)
-        if need.entropy_l > 1:
-            bad = bad | (F.log(total) - F.sum(F.col("c") * F.log("c")) / total < F.log(F.lit(need.entropy_l)) - 1e-9)
-        groups = rolled.groupBy("node", "key").agg(total.alias("n"), bad.alias("bad"))
+        groups = rolled.groupBy("node", "key").agg(F.sum("c").alias("n"), (~need.principle.check()).alias("bad"))
         rows = groups.groupBy("node").agg(F.sum(F.when(F.col("bad"), F.col("n")).otherwise(0)).alias("failing")).collect()  # one row a node
         failing = {r["node"]: r["failing"] for r in rows}
         out |= {n: int(failing.get(i, 0)) for i, n in enumerate(part)}
@@ -127,16 +132,19 @@ def greedy(df: DataFrame, hierarchies: tuple[Hierarchy, ...], need: Requirement,
 def apply_node(df: DataFrame, levels: tuple[int, ...], hierarchies: tuple[Hierarchy, ...], need: Requirement, sensitive: str | None = None) -> DataFrame:
     """df with its quasi-identifiers generalised to a node; rows of groups that fail the requirement are left out."""
     general = {h.attr: h.column(lv) for h, lv in zip(hierarchies, levels, strict=True)}
-    out = df.select(*(general[c].alias(c) if c in general else F.col(c) for c in df.columns))
-    qi = [h.attr for h in hierarchies]
-    bad = F.count("*") < need.k
-    if sensitive:
-        bad = bad | (F.count_distinct(F.col(sensitive)) < need.distinct_l)
-    poor = out.groupBy(*qi).agg(bad.alias("bad")).where("bad").select(*(F.col(c).alias(f"_{c}") for c in qi))
-    same = F.lit(True)
-    for c in qi:
-        same = same & out[c].eqNullSafe(F.col(f"_{c}"))
-    return out.join(poor, same, "left_anti")
+    row = F.struct(*((general[c] if c in general else F.col(c)).alias(c) for c in df.columns))
+    key = F.struct(*(general[h.attr].alias(f"q{i}") for i, h in enumerate(hierarchies)))
+    sa = F.coalesce(F.col(sensitive).cast("string"), F.lit(NO_VALUE)) if sensitive else F.lit("")
+    keyed = df.select(row.alias("row"), key.alias("key"), sa.alias("sa"))
+    by_value = keyed.groupBy("key", "sa").agg(F.count("*").alias("c"))
+    poor = by_value.groupBy("key").agg((~need.principle.check()).alias("bad")).where("bad").select(F.col("key").alias("poor"))
+    return keyed.join(poor, keyed["key"].eqNullSafe(poor["poor"]), "left_anti").select("row.*")
+
+
+def apply_best(df: DataFrame, hierarchies: tuple[Hierarchy, ...], need: Requirement, sensitive: str | None = None, metric: str = "prec") -> DataFrame | None:
+    """df at the passing node that the metric likes best; None where no node passes."""
+    best = search(df, hierarchies, need, sensitive).choose(hierarchies, metric)
+    return None if best is None else apply_node(df, best, hierarchies, need, sensitive)
 
 
 def exhaustive_sql(source: str, hierarchies: tuple[Hierarchy, ...], need: Requirement) -> str:
@@ -145,5 +153,11 @@ def exhaustive_sql(source: str, hierarchies: tuple[Hierarchy, ...], need: Requir
     for lv in product(*(range(h.height + 1) for h in hierarchies)):
         keys = ", ".join(h.sql(x) for h, x in zip(hierarchies, lv, strict=True))
         names = ", ".join(f"{x} AS {h.attr}_level" for h, x in zip(hierarchies, lv, strict=True))
-        parts.append(f"SELECT {names} FROM (SELECT count(*) AS n, count(DISTINCT sa) AS l FROM src GROUP BY {keys}) HAVING coalesce(sum(n) FILTER (WHERE n < {need.k} OR l < {need.distinct_l}), 0) <= {need.max_suppress}")
+        groups, bad = f"SELECT count(*) AS n, count(DISTINCT sa) AS l FROM src GROUP BY {keys}", f"n < {need.k} OR l < {need.distinct_l}"
+        if need.recursive:
+            c, l = need.recursive
+            by_value = f"SELECT sa, count(*) AS c, {', '.join(f'{h.sql(x)} AS k{i}' for i, (h, x) in enumerate(zip(hierarchies, lv, strict=True)))} FROM src GROUP BY ALL"
+            groups = f"SELECT sum(c) AS n, count(*) AS l, max(c) AS top, coalesce(list_sum(list_sort(list(c), 'DESC')[{l}:]), 0) AS tail FROM ({by_value}) GROUP BY {', '.join(f'k{i}' for i in range(len(hierarchies)))}"
+            bad += f" OR top >= {c} * tail"
+        parts.append(f"SELECT {names} FROM ({groups}) HAVING coalesce(sum(n) FILTER (WHERE {bad}), 0) <= {need.max_suppress}")
     return f"WITH src AS ({source}) " + " UNION ALL ".join(parts)

@@ -148,6 +148,33 @@ def incognito_apply(spark, d):
     return inc.apply_node(p, (2, 0, 4), H, _NEED)
 
 
+_BEST = inc.exhaustive_sql(f"SELECT age, gender, zipcode, diagnosis AS sa FROM ({synth.PERSONS}) q", H, inc.Requirement(5))
+_LEVELS = ", ".join(f"CASE {h.attr}_level " + " ".join(f"WHEN {x} THEN {h.sql(x)}" for x in range(h.height + 1)) + f" END AS {h.attr}" for h in H)
+_PREC = " + ".join(f"{h.attr}_level / {float(h.height)}" for h in H)
+
+
+@query("incognito_apply_best", f"WITH best AS (SELECT * FROM ({_BEST}) n ORDER BY round({_PREC}, 12), age_level, gender_level, zipcode_level LIMIT 1) SELECT person_id, {_LEVELS}, diagnosis FROM ({synth.PERSONS}) p, best")
+def incognito_apply_best(spark, d):
+    """The persons at the passing node that climbs least."""
+    return inc.apply_best(synth.persons(spark, d).select("person_id", *QI, "diagnosis"), H, inc.Requirement(5))
+
+
+_lattice("incognito_recursive", inc.Requirement(5, recursive=(2.0, 2)), "diagnosis")
+
+
+@query("l_diversity_multi", " UNION ALL ".join(f"SELECT '{s}' AS attribute, count(*) AS groups, count(*) FILTER (WHERE l < 2) AS violating_groups FROM (SELECT count(DISTINCT {s}) AS l FROM ({synth.PERSONS}) p GROUP BY nation, {o})" for s, o in (("diagnosis", "gender"), ("gender", "diagnosis"))))
+def l_diversity_multi(spark, d):
+    return pri.diversity_each(synth.persons(spark, d), ["nation"], ["diagnosis", "gender"])
+
+
+_CONJ = f"WITH v AS (SELECT nation, gender, diagnosis, count(*) AS c FROM ({synth.PERSONS}) p GROUP BY ALL), t AS (SELECT diagnosis AS d, sum(c) / CAST((SELECT sum(c) FROM v) AS DOUBLE) AS q FROM v GROUP BY 1), w AS (SELECT *, sum(c) OVER (PARTITION BY nation, gender) AS n FROM v JOIN t ON diagnosis = d), g AS (SELECT sum(c) AS n, sum(c) >= 3 AND count(*) >= 2 AND {_DISTANCE} <= 0.3 + 1e-9 AS ok FROM w GROUP BY nation, gender) SELECT count(*) AS groups, count(*) FILTER (WHERE NOT ok) AS violating_groups, CAST(coalesce(sum(n) FILTER (WHERE NOT ok), 0) AS BIGINT) AS violating_rows FROM g"
+
+
+@query("check_conjunction", _CONJ)
+def check_conjunction(spark, d):
+    return pri.check_principle(synth.persons(spark, d), ["nation", "gender"], "diagnosis", mon.Principle(3, 2, t=0.3))
+
+
 @query("k_check_raw", f"SELECT min(n) AS min_size, count(*) AS groups, count(*) FILTER (WHERE n < 5) AS violating_groups, coalesce(CAST(sum(n) FILTER (WHERE n < 5) AS BIGINT), 0) AS violating_rows FROM (SELECT count(*) AS n FROM ({synth.PERSONS}) p GROUP BY age, gender, zipcode)")
 def k_check_raw(spark, d):
     return pri.check_k(synth.persons(spark, d), QI, 5)
