@@ -326,14 +326,15 @@ def group_bounds(df: DataFrame, qi: list[str], groups: DataFrame) -> DataFrame:
     return joined.groupBy("group").agg(*(long(f, c).alias(f"{c}_{n}") for c in qi for f, n in ((F.min, "lo"), (F.max, "hi"))), F.sum("n").alias("n")).drop("group")
 
 
-def recursive_sql(source: str, qi: list[str], k: int, l_distinct: int = 1, rounds: int = 14, cut_rule: str = "predecessor", by_row: bool = False, having: str = "") -> str:
+def recursive_sql(source: str, qi: list[str], k: int, l_distinct: int = 1, rounds: int = 14, cut_rule: str = "predecessor", by_row: bool = False, having: str = "", entity: str = "") -> str:
     """The same splits as a chain of DuckDB subqueries over source(qi..., sa), for checking.
 
     having: a further condition on the counts c and table shares q of the sensitive values of one side, of which h is
-    the list of counts in descending order.
+    the list of counts in descending order. entity: a column of source; the result is then (entity, g).
     """
     cols = ", ".join(qi)
-    ctes = [f"p0 AS MATERIALIZED (SELECT {cols}, sa, '1' AS g FROM ({source}) src)", "dom AS MATERIALIZED (SELECT " + ", ".join(f"max({c}) - min({c}) AS w{i}" for i, c in enumerate(qi)) + " FROM p0)"]
+    also = f", {entity}" if entity else ""
+    ctes = [f"p0 AS MATERIALIZED (SELECT {cols}, sa{also}, '1' AS g FROM ({source}) src)", "dom AS MATERIALIZED (SELECT " + ", ".join(f"max({c}) - min({c}) AS w{i}" for i, c in enumerate(qi)) + " FROM p0)"]
     for r in range(rounds):
         parts = []
         for i, c in enumerate(qi):
@@ -353,7 +354,9 @@ def recursive_sql(source: str, qi: list[str], k: int, l_distinct: int = 1, round
             per_side = " AND ".join(f"count(*) FILTER (WHERE {value} {op} cut) >= {k} AND count(DISTINCT sa) FILTER (WHERE {value} {op} cut) >= {l_distinct}" for op in ("<=", ">"))
             ctes.append(f"a{r} AS MATERIALIZED (SELECT c.g, j, width, cut FROM c{r} c JOIN p{r} p ON p.g = c.g GROUP BY c.g, j, width, cut HAVING {per_side})")
         ctes.append(f"b{r} AS MATERIALIZED (SELECT g, j, cut FROM (SELECT *, row_number() OVER (PARTITION BY g ORDER BY width DESC, j) AS rn FROM a{r}) WHERE rn = 1)")
-        ctes.append(f"p{r + 1} AS MATERIALIZED (SELECT {', '.join('p.' + c for c in qi)}, sa, CASE WHEN b.g IS NULL THEN p.g WHEN {value} <= cut THEN p.g || '0' ELSE p.g || '1' END AS g FROM p{r} p LEFT JOIN b{r} b ON p.g = b.g)")
+        ctes.append(f"p{r + 1} AS MATERIALIZED (SELECT {', '.join('p.' + c for c in qi)}, sa{also}, CASE WHEN b.g IS NULL THEN p.g WHEN {value} <= cut THEN p.g || '0' ELSE p.g || '1' END AS g FROM p{r} p LEFT JOIN b{r} b ON p.g = b.g)")
+    if entity:
+        return f"WITH {', '.join(ctes)} SELECT {entity}, g FROM p{rounds}"
     if by_row:
         bounds = ", ".join(f"CAST(min({c}) OVER (PARTITION BY g) AS BIGINT) AS {c}_lo, CAST(max({c}) OVER (PARTITION BY g) AS BIGINT) AS {c}_hi" for c in qi)
         return f"WITH {', '.join(ctes)} SELECT {bounds}, sa FROM p{rounds}"

@@ -33,29 +33,43 @@ DOCUMENT_PACK = (
     Rule("Secret", r'token = "[0-9a-f]{40}"'),
 )
 REPORT_PACK = (
+    Rule("Name", r"(Patient |Referral of | / name |Discharge letter\. )([A-Z][a-z]+ [A-Z][a-z]+|[A-Z]+, [A-Z]+)", before=True, priority=3),
+    Rule("Address", r"( of )([0-9]{1,3} [A-Z][a-z]+ [A-Z][a-z]+)", before=True, priority=3),
     Rule("RecordNo", r"MR-[0-9]{2}-[0-9]{6}", priority=5),
     Rule("AccountNo", r"AC[0-9]{7}", priority=5),
     Rule("BirthDate", r"(born |date of birth )([0-9]{4}-[0-9]{2}-[0-9]{2})", before=True, priority=4),
     Rule("Zipcode", r"(zip )([0-9]{5}(?:-[0-9]{4})?)", before=True, priority=3),
-    Rule("Age", r"(NOTE\. |a (?:fe)?male of |at age | / age )([0-9]{1,3})", before=True, priority=2),
+    Rule("Age", r"(NOTE\. |a (?:fe)?male of |at age | / age )(-?[0-9]{1,3})", before=True, priority=2),
     Rule("Gender", r"(year old | a | / sex )(female|male|F|M)", before=True, priority=2),
     Rule("Diagnosis", r"(known |Finding: |suggests |treated for )([A-Z]+)", before=True, priority=1),
 )
 
 
+SPANS = "array<struct<start:int,stop:int,label:string,value:string,priority:int>>"
+
+
+def _matches(text: Column, r: Rule) -> Column:
+    """Every match of one rule in a text, as SPANS."""
+
+    def placed(found: Column) -> Column:
+        values = F.regexp_extract_all(text, F.lit(r.pattern), F.lit(2)) if r.before else found
+        of = lambda gaps, vs, before: F.transform(found, lambda m, i: F.struct((F.get(before, i) + F.length(F.get(gaps, i)) + F.length(m) - F.length(F.get(vs, i))).alias("start"), (F.get(before, i) + F.length(F.get(gaps, i)) + F.length(m)).alias("stop"), F.lit(r.label).alias("label"), F.get(vs, i).alias("value"), F.lit(r.priority).alias("priority")))
+        sums = lambda gaps: sums_before(F.zip_with(F.slice(gaps, 1, F.size(found)), found, lambda a, b: F.length(a) + F.length(b)))
+        return let(F.split(text, r.pattern, -1), lambda gaps: let(values, lambda vs: let(sums(gaps), lambda before: of(gaps, vs, before))))
+
+    none = F.array().cast(SPANS)
+    some = F.when(text.rlike(r.pattern), let(F.regexp_extract_all(text, F.lit(r.pattern), F.lit(0)), placed))
+    return F.coalesce(some, none)
+
+
 def find(docs: DataFrame, key: str, rules: tuple[Rule, ...], text: str = "text") -> DataFrame:
-    """(key, start, stop, label, value, priority) of every match of every rule; offsets in code points."""
-    out = None
-    for r in rules:
-        t = F.coalesce(F.col(text), F.lit(""))
-        gaps, found = F.split(t, r.pattern, -1), F.regexp_extract_all(t, F.lit(r.pattern), F.lit(0))
-        values = F.regexp_extract_all(t, F.lit(r.pattern), F.lit(2)) if r.before else found
-        listed = docs.where(t.rlike(r.pattern)).select(key, gaps.alias("g"), found.alias("m"), values.alias("v"))
-        before = sums_before(F.zip_with(F.slice("g", 1, F.size("m")), F.col("m"), lambda a, b: F.length(a) + F.length(b)))
-        each = listed.select(key, "g", "m", "v", before.alias("b")).select(key, F.explode(F.transform("m", lambda m, i: F.struct((F.get("b", i) + F.length(F.get("g", i)) + F.length(m)).alias("stop"), F.get("v", i).alias("value")))).alias("s"))
-        got = each.select(key, (F.col("s.stop") - F.length("s.value")).alias("start"), F.col("s.stop").alias("stop"), F.lit(r.label).alias("label"), F.col("s.value").alias("value"), F.lit(r.priority).alias("priority"))
-        out = got if out is None else out.unionByName(got)
-    return out
+    """(key, start, stop, label, value, priority) of every match of every rule; offsets in code points.
+
+    One pass over the texts for all rules. A null text has no matches; repeated rows repeat theirs.
+    """
+    t = F.coalesce(F.col(text).cast("string"), F.lit(""))
+    every = F.concat(*(_matches(F.col("text"), r) for r in rules))
+    return docs.select(F.col(key), t.alias("text")).select(F.col(key), F.explode(every).alias("found")).select(F.col(key), "found.*")
 
 
 def resolve_overlaps(spans: DataFrame, key: str) -> DataFrame:
@@ -81,7 +95,8 @@ def fold_spans(text: Column, spans: Column, replacement) -> Column:
 def rewrite(docs: DataFrame, spans: DataFrame, key: str, actions: dict[str, str], values: str | None = None) -> DataFrame:
     """docs with text rewritten: per label remove, mask, tag, generalise (column `values` of spans, else tag) or keep.
 
-    One shuffle of spans to their documents; text outside spans is byte-identical.
+    One shuffle of spans to their documents; text outside spans is byte-identical. A null text stays null, a document
+    without spans stays as it is, and other columns are kept, whatever their names.
     """
     known = spans.where(F.col("label").isin([x for x, a in actions.items() if a != "keep"]))
     general = F.col(values) if values else F.lit(None).cast("string")
@@ -89,10 +104,11 @@ def rewrite(docs: DataFrame, spans: DataFrame, key: str, actions: dict[str, str]
     for label, action in actions.items():
         new = {"remove": F.lit(""), "mask": F.mask("value", F.lit("*"), F.lit("*"), F.lit("*")), "tag": F.lit(f"[{label}]"), "generalise": F.coalesce(general, F.lit(f"[{label}]")), "keep": F.col("value")}[action]
         what = F.when(F.col("label") == label, new).otherwise(what)
-    listed = known.select(key, F.struct("start", "stop", what.alias("new")).alias("s")).groupBy(key).agg(F.array_sort(F.collect_set("s")).alias("_spans"))
-    joined = docs.join(listed, key, "left")
-    new = F.when(F.col("_spans").isNull(), F.col("text")).otherwise(fold_spans(F.col("text"), F.col("_spans"), lambda s: s["new"]))
-    return joined.withColumn("text", new).drop("_spans")
+    listed = known.select(F.col(key).alias("of"), F.struct("start", "stop", what.alias("new")).alias("s")).groupBy("of").agg(F.array_sort(F.collect_set("s")).alias("spans"))
+    rows = docs.select(F.col(key).alias("key"), F.col("text").alias("text"), F.struct("*").alias("row"))
+    joined = rows.join(listed, F.col("key") == F.col("of"), "left")
+    new = F.when(F.col("spans").isNull(), F.col("text")).otherwise(fold_spans(F.col("text"), F.col("spans"), lambda s: s["new"]))
+    return joined.select(*(new.alias(c) if c == "text" else F.col("row")[c].alias(c) for c in docs.columns))
 
 
 def render_markup(docs: DataFrame, spans: DataFrame, key: str) -> DataFrame:
@@ -112,8 +128,8 @@ def render_markup(docs: DataFrame, spans: DataFrame, key: str) -> DataFrame:
 
 
 def parse_markup(marked: DataFrame, key: str) -> tuple[DataFrame, DataFrame]:
-    """(texts, spans) of marked-up documents; the inverse of render_markup."""
-    tag = r"<([A-Za-z]+)>([^<]*)</[A-Za-z]+>"
+    """(texts, spans) of marked-up documents; the inverse of render_markup. Tags that do not close each other are text."""
+    tag = r"<([A-Za-z]+)>([^<]*)</\1>"
     plain = lambda c: F.replace(F.replace(c, F.lit("&lt;"), F.lit("<")), F.lit("&amp;"), F.lit("&"))
     m = F.col("marked")
     texts = marked.select(key, plain(F.regexp_replace(m, tag, "$2")).alias("text"))

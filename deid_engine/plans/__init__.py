@@ -1 +1 @@
-"""See the modules of this folder."""
+"""Whole plans that put the operators together."""

@@ -35,14 +35,14 @@ _same("subquery_scalar", "SELECT c_custkey FROM customer WHERE c_acctbal > (SELE
 _same("subquery_exists", "SELECT c_custkey FROM customer c WHERE EXISTS (SELECT 1 FROM events e WHERE e.user_id = c.c_custkey)")
 _same("subquery_in", "SELECT n_name FROM nation WHERE n_nationkey IN (SELECT s_nationkey FROM supplier)")
 _same("subquery_correlated", "SELECT c_custkey FROM customer c WHERE c_acctbal > (SELECT avg(c_acctbal) FROM customer x WHERE x.c_nationkey = c.c_nationkey)")
-_same("scan_pruned_orders", "SELECT o_orderkey FROM orders WHERE o_orderkey < 500")
+_same("scan_pruned_orders", "SELECT o_orderkey FROM orders WHERE o_orderstatus = 'O' AND o_totalprice > 100000")
 _same("sql_view_k_anonymity", f"SELECT gender, nation, count(*) AS n FROM {P} GROUP BY gender, nation HAVING count(*) >= 5")
 
 # joins
 _same("join_person_orders", "SELECT c_custkey, count(o_orderkey) AS n FROM customer LEFT JOIN orders ON c_custkey = o_custkey GROUP BY c_custkey")
 _same("join_broadcast_hierarchy", "SELECT c_custkey, n_name, r_name FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey")
 _same("join_shuffle_hash", "SELECT /*+ SHUFFLE_HASH(labels) */ source, sum(toxic) AS toxic FROM documents JOIN labels ON documents.doc_id = labels.doc_id GROUP BY source", "SELECT source, CAST(sum(toxic) AS BIGINT) AS toxic FROM documents JOIN labels ON documents.doc_id = labels.doc_id GROUP BY source")
-_same("join_full_upsert", "SELECT coalesce(c_custkey, s_suppkey) AS id, c_name, s_name FROM (SELECT * FROM customer WHERE c_custkey < 40) a FULL OUTER JOIN (SELECT * FROM supplier WHERE s_suppkey < 60) b ON c_custkey = s_suppkey")
+_same("join_full_upsert", "SELECT coalesce(c_custkey, s_suppkey) AS id, c_name, s_name FROM customer FULL OUTER JOIN supplier ON c_custkey = s_suppkey")
 _same("semi_presence", "SELECT c_custkey FROM customer LEFT SEMI JOIN events ON c_custkey = user_id", "SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT user_id FROM events)")
 _same("anti_unlinked", "SELECT c_custkey FROM customer LEFT ANTI JOIN events ON c_custkey = user_id", "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT user_id FROM events)")
 _same("join_theta_fuzzy", "SELECT a.n_name AS a, b.n_name AS b FROM nation a JOIN nation b ON a.n_nationkey < b.n_nationkey AND levenshtein(a.n_name, b.n_name) <= 2")

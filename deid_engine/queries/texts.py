@@ -8,6 +8,8 @@ from deid_engine import policy, synth
 from deid_engine.functions.text import FeatureRegistry, explain_features, strip_html, tokenize
 from deid_engine.operators import annotation, crf, linking, measures, mondrian, perturb, rules
 from deid_engine.queries.anonymity import CODED, QI, coded
+from deid_engine.operators.hierarchy import PERSON_HIERARCHIES
+from deid_engine.plans import integrated
 from deid_engine.queries.registry import query
 from deid_engine.session import load, stored
 
@@ -241,9 +243,9 @@ def link_new_entities(spark, d):
     return e.join(p, e["RecordNo"] == p["record_no"], "left_anti").select("report_id")
 
 
-@query("link_upsert", f'WITH e AS (SELECT "RecordNo" AS record_no, max("Zipcode") AS zipcode FROM ({_ENTITIES}) x WHERE "RecordNo" IS NOT NULL GROUP BY 1), p AS (SELECT record_no, CASE WHEN person_id % 2 = 0 THEN zipcode END AS zipcode FROM ({synth.PERSONS}) y WHERE person_id % 3 > 0) SELECT coalesce(p.record_no, e.record_no) AS record_no, coalesce(p.zipcode, e.zipcode) AS zipcode FROM p FULL OUTER JOIN e ON p.record_no = e.record_no')
+@query("link_upsert", f'WITH e AS (SELECT "RecordNo" AS record_no, max("Zipcode") AS zipcode FROM ({_ENTITIES}) x WHERE "RecordNo" IS NOT NULL GROUP BY 1), p AS (SELECT record_no, CASE WHEN person_id % 2 = 0 THEN zipcode END AS zipcode FROM ({synth.PERSONS}) y) SELECT coalesce(p.record_no, e.record_no) AS record_no, coalesce(p.zipcode, e.zipcode) AS zipcode FROM p FULL OUTER JOIN e ON p.record_no = e.record_no')
 def link_upsert(spark, d):
-    view = synth.persons(spark, d).where("person_id % 3 > 0").select("record_no", F.when(F.col("person_id") % 2 == 0, F.col("zipcode")).alias("zipcode"))
+    view = synth.persons(spark, d).select("record_no", F.when(F.col("person_id") % 2 == 0, F.col("zipcode")).alias("zipcode"))
     extracted = entities(spark, d).where("RecordNo IS NOT NULL").groupBy(F.col("RecordNo").alias("record_no")).agg(F.max("Zipcode").alias("zipcode"))
     return linking.upsert(view, extracted, "record_no", ["zipcode"])
 
@@ -354,6 +356,93 @@ def hetero_view(spark, d):
     return out
 
 
+# ---- from texts to released texts -------------------------------------------------------------------------------
+
+
+def _by_rules(docs):
+    return rules.resolve_overlaps(rules.find(docs, "report_id", rules.REPORT_PACK), "report_id")
+
+
+def _integrated(spark, d, option, **options):
+    docs = synth.reports(spark, d).select("report_id", "text")
+    return integrated.deidentify(docs, "report_id", synth.persons(spark, d), _by_rules, option, **options)
+
+
+def _new(actions):
+    return lambda label, e: {"remove": "''", "mask": f"regexp_replace({e}, '[A-Za-z0-9]', '*', 'g')", "keep": e}[actions[label]]
+
+
+@query("integrated_full", synth.piecewise(_new(policy.LABEL_POLICY.actions("full"))))
+def integrated_full(spark, d):
+    """Texts rewritten from what the rules find in them; SQL rewrites from the known pieces."""
+    return _integrated(spark, d, "full").texts
+
+
+@query("integrated_partial", synth.piecewise(_new(policy.LABEL_POLICY.actions("partial"))))
+def integrated_partial(spark, d):
+    return _integrated(spark, d, "partial").texts
+
+
+def _linked_sql():
+    """Entities of the reports by record number, then by account number, then on their own; and the identifier view."""
+    return f"""g AS MATERIALIZED ({synth.GOLD}), ps AS MATERIALIZED ({synth.PERSONS}),
+e AS MATERIALIZED (SELECT r.o_orderkey AS report_id, {_PIVOT} FROM orders r LEFT JOIN g ON g.report_id = r.o_orderkey GROUP BY 1),
+l AS MATERIALIZED (SELECT e.*, coalesce(a.person_id, b.person_id) AS pid, CASE WHEN coalesce(a.person_id, b.person_id) IS NULL THEN 't:' || report_id ELSE 'p:' || coalesce(a.person_id, b.person_id) END AS entity
+  FROM e LEFT JOIN ps a ON a.record_no = "RecordNo" LEFT JOIN (SELECT account_no, min(person_id) AS person_id FROM ps GROUP BY 1) b ON b.account_no = "AccountNo"),
+iv AS MATERIALIZED (SELECT DISTINCT entity, ps.age, ps.gender, ps.zipcode, ps.diagnosis FROM l JOIN ps ON pid = person_id
+  UNION ALL SELECT entity, CAST("Age" AS INT), CASE WHEN lower("Gender") IN ('f', 'female') THEN 'Female' WHEN lower("Gender") IN ('m', 'male') THEN 'Male' END, substr("Zipcode", 1, 5), "Diagnosis" FROM l WHERE pid IS NULL)"""
+
+
+_CODED_VIEW = "SELECT entity, age AS a, CASE gender WHEN 'Male' THEN 1 WHEN 'Female' THEN 0 END AS s, CAST(zipcode AS INT) AS z, diagnosis AS sa FROM iv"
+_FILLED = f"SELECT entity, coalesce(a, (SELECT min(a) - 1 FROM ({_CODED_VIEW}))) AS age, coalesce(s, -1) AS gender, coalesce(z, (SELECT min(z) - 1 FROM ({_CODED_VIEW}))) AS zipcode, sa FROM ({_CODED_VIEW}) w"
+_GROUPED = mondrian.recursive_sql(_FILLED, QI, 5, 2, rounds=16, entity="entity")
+
+
+def _released(label, e):
+    if label in ("Age", "Zipcode", "Gender"):
+        return f"CASE WHEN {e} = '' THEN '' ELSE coalesce(rel_{label.lower()}, '[{label}]') END"
+    return f"CASE WHEN {e} = '' THEN '' ELSE '[{label}]' END" if label == "BirthDate" else _new(policy.LABEL_POLICY.actions("partial"))(label, e)
+
+
+_RELEASED = f"""rel AS (SELECT c.entity, CAST(min(a) OVER w AS VARCHAR) || '-' || CAST(max(a) OVER w AS VARCHAR) AS rel_age, CAST(min(z) OVER w AS VARCHAR) || '-' || CAST(max(z) OVER w AS VARCHAR) AS rel_zipcode,
+  CASE WHEN min(s) OVER w <> max(s) OVER w THEN '*' WHEN min(s) OVER w = 1 THEN 'Male' WHEN min(s) OVER w = 0 THEN 'Female' END AS rel_gender FROM ({_CODED_VIEW}) c JOIN grp ON grp.entity = c.entity WINDOW w AS (PARTITION BY grp.g))"""
+
+
+@query("integrated_statistical", f"WITH {_linked_sql()}, grp AS MATERIALIZED ({_GROUPED}), {_RELEASED} {synth.piecewise(_released, 'JOIN (SELECT report_id AS rid, entity FROM l) lk ON lk.rid = o_orderkey LEFT JOIN rel ON rel.entity = lk.entity')}")
+def integrated_statistical(spark, d):
+    """The released intervals of each report's entity, put back into its text."""
+    return _integrated(spark, d, "statistical", principle=mondrian.Principle(5, 2)).texts
+
+
+@query("integrated_statistical_full_domain")
+def integrated_statistical_full_domain(spark, d):
+    return _integrated(spark, d, "statistical", principle=mondrian.Principle(5, 2), algorithm="full_domain", hierarchies=PERSON_HIERARCHIES).texts
+
+
+@query("integrated_view", f"WITH {_linked_sql()} SELECT entity, age, gender, zipcode, diagnosis FROM iv")
+def integrated_view(spark, d):
+    """The identifier view over extracted spans and person records."""
+    return _integrated(spark, d, "full").view
+
+
+@query("integrated_leak", f"WITH t AS ({synth.piecewise(_new(policy.LABEL_POLICY.actions('full')))}), g AS ({synth.GOLD}) SELECT label, count(*) AS values, count(*) FILTER (WHERE contains(text, value)) AS readable FROM g JOIN t ON g.report_id = t.report_id WHERE label IN ('Name', 'RecordNo', 'AccountNo', 'Address') GROUP BY 1")
+def integrated_leak(spark, d):
+    """Known identifiers that can still be read after rewriting from extracted spans."""
+    return measures.leak_rate(integrated_full(spark, d), synth.gold(spark, d), ["Name", "RecordNo", "AccountNo", "Address"])
+
+
+@query("integrated_unlinked", f"WITH {_linked_sql()} SELECT (SELECT count(*) FROM iv) AS entities, (SELECT count(*) FROM e) AS entities_unlinked, (SELECT count(DISTINCT pid) FROM l) AS persons")
+def integrated_unlinked(spark, d):
+    """Entities with data linking, without it (every report for itself), and the persons behind them."""
+    docs, p = synth.reports(spark, d).select("report_id", "text"), synth.persons(spark, d)
+    found = stored(linking.link_by_report(_by_rules(docs), synth.LABELS))
+    found = docs.select("report_id").join(found, "report_id", "left")
+    counts = []
+    for known, name in ((p, "entities"), (p.limit(0), "entities_unlinked")):
+        counts.append(integrated.link_entities(found, known, "report_id").agg(F.count_distinct("entity").alias(name), F.count_distinct("person_id").alias("persons")))
+    return counts[0].crossJoin(counts[1].drop("persons")).select("entities", "entities_unlinked", "persons")
+
+
 # ---- learned extraction -----------------------------------------------------------------------------------------
 
 

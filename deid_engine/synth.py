@@ -79,10 +79,12 @@ def _gold() -> str:
 
 
 GOLD = _gold()
-def piecewise(replace) -> str:
-    """SQL of the reports with each labelled piece replaced by replace(label, expression)."""
+
+
+def piecewise(replace, join: str = "") -> str:
+    """SQL of the reports with each labelled piece replaced by replace(label, expression); join: more tables beside j."""
     made = [" || ".join(f"({expr if not label else replace(label, expr)})" for label, expr in pieces) for pieces in TEMPLATES]
-    return f"SELECT o_orderkey AS report_id, CASE o_orderkey % 4 WHEN 0 THEN {made[0]} WHEN 1 THEN {made[1]} WHEN 2 THEN {made[2]} ELSE {made[3]} END AS text FROM ({_JOINED}) j"
+    return f"SELECT o_orderkey AS report_id, CASE o_orderkey % 4 WHEN 0 THEN {made[0]} WHEN 1 THEN {made[1]} WHEN 2 THEN {made[2]} ELSE {made[3]} END AS text FROM ({_JOINED}) j {join}"
 
 
 RELEASES = f"""
