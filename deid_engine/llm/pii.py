@@ -290,10 +290,10 @@ def _joined(spans: Column) -> Column:
 
 
 def detection_digest(docs: DataFrame) -> DataFrame:
-    """The contract's columns."""
+    """The contract's columns, and n_spans: the number of all spans."""
     d = detect(docs)
     count = lambda kind: F.size(F.filter(F.col("base"), lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")
-    return d.select("doc_id", *(count(k) for k in BASE), F.sha2(_joined(F.col("base")), 256).alias("base_sha256"), _joined(F.col("spans")).alias("spans"))
+    return d.select("doc_id", *(count(k) for k in BASE), F.sha2(_joined(F.col("base")), 256).alias("base_sha256"), _joined(F.col("spans")).alias("spans"), F.size("spans").cast("long").alias("n_spans"))
 
 
 def redact(docs: DataFrame) -> DataFrame:
