@@ -100,7 +100,7 @@ def repeated_spans(docs: DataFrame, window: int = 50, batch_bytes: int = 1 << 20
 
     rows = stored(plain.mapInArrow(anchor, "doc_id long, key long, ctx long, lo int, hi int"))
     shared = stored(shared_segments(rows))
-    least = shared.groupBy("key", "ctx").agg(F.min("doc_id").alias("least"))
+    least = stored(shared.groupBy("key", "ctx").agg(F.min("doc_id").alias("least")))
     placed = shared.join(least, ["key", "ctx"])
     settled = placed.where(F.col("doc_id") > F.col("least")).select("doc_id", "lo", (F.col("hi") + window).alias("end"))
 
@@ -125,7 +125,7 @@ def repeated_spans(docs: DataFrame, window: int = 50, batch_bytes: int = 1 << 20
             yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(d)), pa.array(i.astype(np.int32)), pa.array(wa), pa.array(wb)], names=["doc_id", "i", "wa", "wb"])
 
     singles = stored(plain.join(open_, "doc_id").select("doc_id", "text", "segs").mapInArrow(single, "doc_id long, i int, wa long, wb long"))
-    first = singles.groupBy("wa", "wb").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most")).where("least < most").select("wa", "wb", "least")
+    first = stored(singles.groupBy("wa", "wb").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most")).where("least < most").select("wa", "wb", "least"))
     matched = singles.join(first, ["wa", "wb"]).where(F.col("doc_id") > F.col("least")).select("doc_id", F.col("i").alias("lo"), (F.col("i") + window).alias("end"))
     return settled.unionByName(matched)
 

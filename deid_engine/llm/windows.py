@@ -12,6 +12,8 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from deid_engine.session import stored
+
 NEVER = np.uint64(0xFFFFFFFFFFFFFFFF)
 
 
@@ -58,9 +60,12 @@ def segments(v: np.ndarray, off: np.ndarray, window: int, lead: int, span: int)
 
 
 def shared_segments(rows: DataFrame) -> DataFrame:
-    """rows(doc_id, key, ctx, lo, hi) whose key occurs more than once; adds multi: the key has different segments."""
+    """rows(doc_id, key, ctx, lo, hi) whose key occurs more than once; adds multi: the key has different segments.
+
+    The keys are stored before the join, so that the planner may split the partition of a hot one.
+    """
     keys = rows.groupBy("key").agg(F.count("*").alias("c"), F.min("ctx").alias("a"), F.max("ctx").alias("b"))
-    return rows.join(keys.where("c > 1").select("key", (F.col("a") != F.col("b")).alias("multi")), "key")
+    return rows.join(stored(keys.where("c > 1").select("key", (F.col("a") != F.col("b")).alias("multi"))), "key")
 
 
 def merged_marks(n: int, lo: np.ndarray, end: np.ndarray) -> np.ndarray:
