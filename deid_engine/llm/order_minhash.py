@@ -72,17 +72,27 @@ def as_text(sig: Column) -> Column:
     return F.array_join(F.transform(sig, lambda x: F.hex(x)), "-")
 
 
-def id_ranges(ids: DataFrame, rows_per_range: int, most_ranges: int = 4096) -> list[int]:
-    """Largest id of each range of ids, descending; at most most_ranges numbers reach the driver."""
+def id_ranges(ids: DataFrame, rows_per_range: int, most_ranges: int = 1 << 17) -> list[int]:
+    """Largest id of each range of ids, descending; at most most_ranges numbers (1 MB) reach the driver.
+
+    Beyond most_ranges * rows_per_range rows (half a thousand million) the ranges hold more rows each, and nothing else
+    changes: a range is one sort, which spills.
+    """
     parts = max(1, min(most_ranges, -(-ids.count() // rows_per_range)))
     ranged = ids.repartitionByRange(parts, F.col("ord").desc())
     return sorted((r["m"] for r in ranged.groupBy(F.spark_partition_id().alias("p")).agg(F.max("ord").alias("m")).collect()), reverse=True)
 
 
-def range_of(key: Column, tops: list[int], step: int = 64) -> Column:
+def _numbers(values: list[int]) -> Column:
+    """One constant of any length: an array of literals would be as many expressions."""
+    return F.split(F.lit(",".join(map(str, values))), ",").cast("array<bigint>")
+
+
+def range_of(key: Column, tops: list[int]) -> Column:
     """Number of the range of a key among descending tops, by two short scans."""
+    step = max(1, round(len(tops) ** 0.5))
     at_least = lambda part: F.size(F.filter(part, lambda b: b >= key)) - 1
-    fine, coarse = F.lit(tops), F.lit(tops[::step])
+    fine, coarse = _numbers(tops), _numbers(tops[::step])
     return let(at_least(coarse), lambda c: c * step + at_least(F.slice(fine, c * step + 1, step)))
 
 
@@ -99,7 +109,7 @@ def edited_fingerprints(docs: DataFrame, rows_per_range: int = 4000, **options)
     own = range_of(F.col("ord"), tops)
     guest = (own + len(tops) - 1) % len(tops)
     one = lambda b, g: F.struct(b.cast("int").alias("range"), F.lit(g).alias("guest"))
-    places = F.when(F.col("ord").isin(tops), F.array(one(own, 0), one(guest, 1))).otherwise(F.array(one(own, 0)))
+    places = F.when(F.array_contains(_numbers(tops), F.col("ord")), F.array(one(own, 0), one(guest, 1))).otherwise(F.array(one(own, 0)))
     signed = keyed.select("doc_id", "ord", "text", signature(F.col("text"), **options).alias("sig"), places.alias("places"))
     dealt = signed.select("doc_id", "ord", "text", "sig", F.explode_outer("places").alias("place")).select("doc_id", "ord", F.xxhash64("text").alias("h"), "text", "sig", "place.range", "place.guest")
     w = Window.partitionBy("range").orderBy("guest", F.col("ord").desc(), "h")
