@@ -4,7 +4,8 @@ Texts are cut into segments (a run of white space and the run of other character
 pre-tokens never cross a segment, so equal segments have equal counts. Segments unseen by the worker are cut
 into pre-tokens, which are held together as one ragged numpy array of symbols. In each round every sequence
 finds the lowest rank among its adjacent pairs and applies that merge at all its places at once (left first
-where they overlap); sequences without a mergeable pair drop out and their surviving symbols are counted.
+where they overlap); sequences without a mergeable pair drop out and their surviving symbols are counted. A long
+sequence has its rounds to itself, with the places of each rank kept between rounds.
 
 Defined results: null or empty text has 0 tokens; the vocabulary's special strings inside a text count as one
 token each, as its library does by default; repeated rows each give a row; columns other than doc_id and text
@@ -46,7 +47,7 @@ def _byte_symbols() -> list[str]:
 class ArrayMerger:
     """Counts the symbols left of each byte string after all merges."""
 
-    #: Sequences of more symbols than this go through a heap, so that one huge pre-token costs n log n.
+    #: Sequences of more symbols than this are merged one by one, with their places kept by rank: n log n for a huge one.
     LONG = 512
 
     def __init__(self, path: str):
@@ -75,7 +76,7 @@ class ArrayMerger:
     def count(self, tokens: list[bytes]) -> np.ndarray:
         out = np.array([len(t) for t in tokens], dtype=np.int64)
         for i in np.flatnonzero(out > self.LONG):
-            out[i] = self._heap_count(tokens[i])
+            out[i] = self._long_count(tokens[i])
         todo = np.flatnonzero((out > 1) & np.array([len(t) <= self.LONG for t in tokens], dtype=bool))
         if not len(todo):
             return out
@@ -109,25 +110,51 @@ class ArrayMerger:
                 syms, todo, lens = syms[stay], todo[~single], lens[~single]
         return out
 
-    def _heap_count(self, token: bytes) -> int:
-        sym = self.byte_id[np.frombuffer(token, dtype=np.uint8)].tolist()
+    def _long_count(self, token: bytes) -> int:
+        """The same rounds over one long sequence, whose places are kept by rank, so that a round costs what it merges."""
+        sym = self.byte_id[np.frombuffer(token, dtype=np.uint8)].copy()
         n = len(sym)
-        nxt, prv, alive = list(range(1, n + 1)), list(range(-1, n - 1)), [True] * n
-        heap = [(r, i, sym[i], sym[i + 1]) for i in range(n - 1) if (r := self.rank.get(sym[i] * self.shift + sym[i + 1])) is not None]
-        heapq.heapify(heap)
+        after, before = np.arange(1, n + 1), np.arange(-1, n)  # n and -1: no neighbour
+        alive = np.ones(n + 1, dtype=bool)
+        alive[n] = False
+        places: dict[int, list[np.ndarray]] = {}
+        ranks: list[int] = []
+
+        def offer(at: np.ndarray) -> None:
+            rank = self._pair_ranks(sym[at], sym[after[at]])
+            at, rank = at[rank < self.none], rank[rank < self.none]
+            order = np.argsort(rank, kind="stable")
+            at, rank = at[order], rank[order]
+            head = np.flatnonzero(np.append(True, rank[1:] != rank[:-1])) if len(rank) else []
+            for part, r in zip(np.split(at, head[1:]), rank[head].tolist(), strict=True) if len(rank) else ():
+                if r not in places:
+                    places[r] = []
+                    heapq.heappush(ranks, r)
+                places[r].append(part)
+
+        offer(np.arange(n - 1))
         left = n
-        while heap:
-            r, i, a, b = heapq.heappop(heap)
-            j = nxt[i] if alive[i] else n
-            if j >= n or sym[i] != a or sym[j] != b:
+        while ranks:
+            r = heapq.heappop(ranks)
+            at = np.unique(np.concatenate(places.pop(r)))
+            at = at[alive[at]]
+            at = at[after[at] < n]
+            at = at[self._pair_ranks(sym[at], sym[after[at]]) == r]
+            if not len(at):
                 continue
-            sym[i], alive[j], nxt[i] = int(self.merged[r]), False, nxt[j]
-            left -= 1
-            if nxt[i] < n:
-                prv[nxt[i]] = i
-            for x in (prv[i], i):
-                if x >= 0 and nxt[x] < n and (q := self.rank.get(sym[x] * self.shift + sym[nxt[x]])) is not None:
-                    heapq.heappush(heap, (q, x, sym[x], sym[nxt[x]]))
+            # where places touch, only every second one from the left of the run is applied
+            run = np.append(True, after[at[:-1]] != at[1:])
+            nth = np.arange(len(at)) - np.maximum.accumulate(np.where(run, np.arange(len(at)), 0))
+            at = at[nth % 2 == 0]
+            gone = after[at]
+            sym[at] = self.merged[r]
+            alive[gone] = False
+            after[at] = after[gone]
+            before[after[at]] = at
+            left -= len(at)
+            near = np.concatenate([before[at], at])
+            near = np.unique(near[near >= 0])
+            offer(near[after[near] < n])
         return left
 
 
