@@ -5,8 +5,8 @@ Both sides keep the minimum k-gram hash of every run of window - k + 1 successiv
 shares a kept fingerprint. Document fingerprints are joined with the set of benchmark fingerprints, and each hit
 is extended: the windows around it are compared word by word (as joined text) with those of the items.
 
-The benchmark side is broadcast only after its rows have been counted against `broadcast_rows`; beyond that
-both joins shuffle. Its item lists are gathered per distinct window first, so copies of an item multiply nothing.
+The benchmark side is broadcast only after its words have been counted against `broadcast_rows`; beyond that
+both joins shuffle, the fingerprints without the words of their documents. Its item lists are gathered per distinct window first, so copies of an item multiply nothing.
 
 Defined results: null or empty text has no words and no hits; items without words are ignored; rows that share a
 doc_id are one document (hits united, the most words counted); other columns are ignored, whatever their names.
@@ -104,21 +104,54 @@ def hit_windows(docs: DataFrame, benchmark: DataFrame, window: int = 10, k: int
     marked = coded.select("doc_id", "n_words", "words", F.explode_outer("codes").alias("code"))  # not empty; the outer form infers no filter that would compute codes twice
     marker = docs.sparkSession.range(1).select(code_hash(F.lit(-1).cast("long")).alias("h"), F.lit(-1).alias("exact_len"))
     known = prints.unionByName(marker).distinct()
-    if small <= broadcast_rows:
-        known, keys = F.broadcast(known), F.broadcast(keys)
+    if small > broadcast_rows:
+        return _shuffled_hits(worded.select("doc_id", "words", codes.alias("codes")), prints.distinct(), keys, window, span)
+    known, keys = F.broadcast(known), F.broadcast(keys)
     hits = marked.withColumn("h", code_hash(F.col("code"))).join(known, "h")
-    p, n = code_pos(F.col("code")), F.col("n_words")
-    first = F.when(F.col("exact_len") > 0, p).otherwise(F.greatest(p - (span - 1), F.lit(1)))
-    last = F.when(F.col("exact_len") > 0, p).otherwise(F.least(p, n - (window - 1)))
-    size = F.when(F.col("exact_len") > 0, F.col("exact_len")).otherwise(F.lit(window))
-    real = (F.col("exact_len") >= 0) & (F.col("code") != -1) & (last >= first)
-    spans = F.when(real, F.transform(F.sequence(F.when(real, first).otherwise(F.lit(1)), F.when(real, last).otherwise(F.lit(1))), lambda s: F.struct(s.alias("start"), (s + size).alias("end"), F.array_join(F.slice(F.col("words"), s, size), " ").alias("key"))))
+    real = (F.col("exact_len") >= 0) & (F.col("code") != -1)
+    spans = _windows_at(real, window, span)
     none = F.when(F.col("code") == -1, F.array(F.struct(F.lit(None).cast("int").alias("start"), F.lit(None).cast("int").alias("end"), F.lit(None).cast("string").alias("key"))))
-    tried = hits.where(real | (F.col("code") == -1)).select("doc_id", "n_words", F.explode_outer(F.coalesce(none, spans, F.array().cast("array<struct<start:int,end:int,key:string>>"))).alias("w")).select("doc_id", "n_words", "w.start", "w.end", "w.key")
+    tried = hits.where(real | (F.col("code") == -1)).select("doc_id", "n_words", F.explode_outer(F.coalesce(none, spans, F.array().cast(TRIED))).alias("w")).select("doc_id", "n_words", "w.start", "w.end", "w.key")
     found = tried.join(keys, "key", "left").where(F.col("items").isNotNull() | F.col("start").isNull())
     return found.select("doc_id", "n_words", "start", "end", "items")
 
 
+TRIED = "array<struct<start:int,end:int,key:string>>"
+
+
+def _window_range(window: int, span: int) -> tuple[Column, Column, Column]:
+    """First and last start, and length, of the windows around a hit (code, exact_len, n_words)."""
+    p, exact = code_pos(F.col("code")), F.col("exact_len") > 0
+    first = F.when(exact, p).otherwise(F.greatest(p - (span - 1), F.lit(1)))
+    last = F.when(exact, p).otherwise(F.least(p, F.col("n_words") - (window - 1)))
+    return first, last, F.when(exact, F.col("exact_len")).otherwise(F.lit(window))
+
+
+def _windows_at(real: Column, window: int, span: int) -> Column:
+    """The windows around a hit, with their words joined as key."""
+    first, last, size = _window_range(window, span)
+    some = real & (last >= first)
+    at = F.sequence(F.when(some, first).otherwise(F.lit(1)), F.when(some, last).otherwise(F.lit(1)))
+    return F.when(some, F.transform(at, lambda s: F.struct(s.alias("start"), (s + size).alias("end"), F.array_join(F.slice(F.col("words"), s, size), " ").alias("key"))))
+
+
+def _shuffled_hits(docs: DataFrame, prints: DataFrame, keys: DataFrame, window: int, span: int) -> DataFrame:
+    """hit_windows for a benchmark that is too large to broadcast: fingerprints are joined without their words, and the
+    words of documents with hits are brought back for the windows around these only."""
+    plain = docs.select("doc_id", F.size("words").alias("n_words"), "words")
+    codes = docs.select("doc_id", F.size("words").alias("n_words"), F.explode("codes").alias("code")).withColumn("h", code_hash(F.col("code")))
+    hits = codes.join(prints, "h")
+    first, last, size = _window_range(window, span)
+    ranges = hits.select("doc_id", F.struct(first.alias("first"), last.alias("last"), size.alias("size")).alias("r")).where("r.last >= r.first").groupBy("doc_id").agg(F.collect_set("r").alias("ranges"))
+    around = plain.join(ranges, "doc_id")
+    each = lambda r: F.transform(F.sequence(r["first"], r["last"]), lambda s: F.struct(s.alias("start"), (s + r["size"]).alias("end")))
+    windows = around.select("doc_id", "n_words", "words", F.explode(F.array_distinct(F.flatten(F.transform("ranges", each)))).alias("w"))
+    tried = windows.select("doc_id", "n_words", "w.start", "w.end", F.array_join(F.slice("words", F.col("w.start"), F.col("w.end") - F.col("w.start")), " ").alias("key"))
+    found = tried.join(keys, "key").select("doc_id", "n_words", "start", "end", "items")
+    none = plain.select("doc_id", "n_words", F.lit(None).cast("int").alias("start"), F.lit(None).cast("int").alias("end"), F.lit(None).cast("array<string>").alias("items"))
+    return found.unionByName(none)
+
+
 def contamination(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
     """doc_id, n_words, n_hit, spans, items, contaminated for every document."""
     found = hit_windows(docs, benchmark, **options)

@@ -303,6 +303,35 @@ def test_decontamination(spark):
     assert spread == {r["doc_id"]: r["n_hit"] for r in forced.collect()}
 
 
+def test_decontamination_over_large_benchmarks(spark, sf):
+    """Shuffled fingerprints give what broadcast ones give, and the plan has no cross or nested-loop join."""
+    d, b = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "benchmark"))
+    extra = d.selectExpr("doc_id", "text", "'x' AS words", "'y' AS code", "1 AS item_id")
+    spread = decontaminate.contamination(extra, b, broadcast_rows=0)
+    rows = lambda x: sorted((r["doc_id"], r["n_words"], r["n_hit"], r["contaminated"], tuple(r["items"]), str(r["spans"])) for r in x.collect())
+    assert rows(spread) == rows(decontaminate.contamination(extra, b))
+    plan = spread._jdf.queryExecution().toString()
+    assert "CartesianProduct" not in plan and "NestedLoop" not in plan
+
+
+def test_long_pre_tokens_take_the_same_rounds():
+    from deid_engine import _tokenizer_assets
+
+    merger = token_counts.ArrayMerger(_tokenizer_assets.path("byte_bpe_50k.json"))
+    r = random.Random(8)
+    some = [bytes(r.choice(b"the ingabcd") for _ in range(r.randint(1, 250))) for _ in range(200)] + [b"a" * 501, b"ab" * 250, b"ha" * 255]
+    together = merger.count(some)
+    merger.LONG = 0
+    assert (merger.count(some) == together).all()
+
+
+def test_documents_whose_id_has_two_texts_are_joined_as_rows(spark):
+    p = passage(12, 60)
+    rows = [(13, p), (13, "\t \t"), (14, p + " end"), (None, p), (15, "alone here"), (15, p.upper())]
+    got = sorted(((r["doc_id"], r["class_id"], r["n_links"]) for r in jaccard.similarity_join(table(spark, rows)).collect()), key=str)
+    assert got == sorted([(13, 13, 2), (13, 13, 0), (14, 13, 2), (None, 13, 2), (15, 15, 0), (15, 15, 0)], key=str)
+
+
 def test_chat_lists_of_mixed_elements_and_schemas(spark, monkeypatch):
     good = [{"role": "user", "content": "a", "value": "z"}, {"role": "assistant", "content": "b"}]
     lists = [good, [good[0], {"from": "gpt", "value": "lost"}], [{"role": "user"}, good[1]], [good[0], "lost"]]
