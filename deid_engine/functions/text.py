@@ -90,6 +90,7 @@ class FeatureRegistry:
             "pair": lambda ts, t, i: F.concat(F.coalesce(at(ts, i - 1), F.lit("<s>")), F.lit("_"), F.lower(t)),
         }
         self._on = dict.fromkeys(self._all, True)
+        self.linked = False
 
     def enable(self, name: str) -> FeatureRegistry:
         self._on[name] = True
@@ -104,12 +105,23 @@ class FeatureRegistry:
     def spec(self) -> list[str]:
         return [n for n, on in self._on.items() if on]
 
-    def strings(self, ts: Column) -> Column:
-        """array<array<string>>: `name=value` of the enabled features of each token."""
-        return F.transform(ts, lambda t, i: F.array(*(F.concat(F.lit(f"{n}="), self._all[n](ts, t["token"], i)) for n in self.spec())))
+    def with_linked(self) -> FeatureRegistry:
+        """Also say of each token which attribute of the text's entity it is part of, as far as linking knows it: texts
+        then have a column `known`, an array of (label, value); null knows nothing."""
+        self.linked = True
+        return self
 
-    def hashed(self, ts: Column, bits: int) -> Column:
-        return F.transform(self.strings(ts), lambda fs: F.transform(fs, lambda f: F.pmod(F.xxhash64(f), F.lit(1 << bits)).cast("int")))
+    def strings(self, ts: Column, known: Column | None = None) -> Column:
+        """array<array<string>>: `name=value` of the enabled features of each token."""
+        if known is None:
+            return F.transform(ts, lambda t, i: F.array(*(F.concat(F.lit(f"{n}="), self._all[n](ts, t["token"], i)) for n in self.spec())))
+        words = lambda v: F.regexp_extract_all(F.lower(F.coalesce(v, F.lit(""))), F.lit(TOKEN), F.lit(0))
+        named = F.flatten(F.transform(F.coalesce(known, F.array().cast("array<struct<label:string,value:string>>")), lambda k: F.transform(words(k["value"]), lambda w: F.struct(k["label"].alias("label"), w.alias("word")))))
+        of = lambda ns, t: F.coalesce(F.array_min(F.transform(F.filter(ns, lambda x: x["word"] == F.lower(t)), lambda x: x["label"])), F.lit("none"))
+        return let(named, lambda ns: F.transform(ts, lambda t, i: F.array(F.concat(F.lit("linked="), of(ns, t["token"])), *(F.concat(F.lit(f"{n}="), self._all[n](ts, t["token"], i)) for n in self.spec()))))
+
+    def hashed(self, ts: Column, bits: int, known: Column | None = None) -> Column:
+        return F.transform(self.strings(ts, known), lambda fs: F.transform(fs, lambda f: F.pmod(F.xxhash64(f), F.lit(1 << bits)).cast("int")))
 
 
 def explain_features(docs: DataFrame, key: str, registry: FeatureRegistry) -> DataFrame:

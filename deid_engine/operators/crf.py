@@ -2,7 +2,11 @@
 
 Reports become rows of hashed token features (native expressions). Training sums gradients per partition with
 broadcast weights and adds them up by index in Spark; a limited-memory quasi-Newton step runs on the driver over
-features x labels numbers. Decoding is one narrow pass with the weights broadcast once.
+features x labels numbers. Decoding is one narrow pass with the weights broadcast once. In the workers the tokens of
+many reports are held in ragged arrays, and the recursions run over positions of all of them at once.
+
+Defined results: texts that are null or have no token have no spans; repeated rows repeat theirs; an empty training
+table gives a model that labels everything `O`; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -11,7 +15,7 @@ from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -24,10 +28,6 @@ def logsumexp(x: np.ndarray, axis: int) -> np.ndarray:
     return (top + np.log(np.exp(x - top).sum(axis=axis, keepdims=True))).squeeze(axis)
 
 
-def emission(weights: np.ndarray, feats: list) -> np.ndarray:
-    return np.array([weights[np.asarray(f, dtype=np.int64)].sum(axis=0) for f in feats])
-
-
 def forward_backward(u: np.ndarray, start: np.ndarray, trans: np.ndarray) -> tuple[float, np.ndarray, np.ndarray]:
     """log Z, label marginals (n, L), summed edge marginals (L, L)."""
     n, labels = u.shape
@@ -58,6 +58,64 @@ def viterbi(u: np.ndarray, start: np.ndarray, trans: np.ndarray) -> np.ndarray:
     return np.array(path[::-1])
 
 
+def _blocks(off: np.ndarray, most: int = 40_000) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """Sequences of like length together: their numbers, a mask (sequence, position), and the positions it marks."""
+    size = np.diff(off)
+    order = np.argsort(size, kind="stable")
+    order = order[size[order] > 0]
+    at = 0
+    while at < len(order):
+        width = size[order[at:]]
+        many = max(1, int(np.searchsorted(width * np.arange(1, len(width) + 1), most, side="right")))
+        part = order[at : at + many]
+        mask = np.arange(size[part].max())[None, :] < size[part][:, None]
+        yield part, mask, (off[:-1][part][:, None] + np.arange(mask.shape[1]))[mask]
+        at += many
+
+
+def forward_backward_all(u: np.ndarray, off: np.ndarray, start: np.ndarray, trans: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """log Z of each sequence, label marginals of all tokens, edge marginals summed over all sequences."""
+    z, node, edges = np.zeros(len(off) - 1), np.zeros_like(u), np.zeros_like(trans)
+    for part, mask, at in _blocks(off):
+        n, width = mask.shape
+        x = np.zeros((n, width, u.shape[1]))
+        x[mask] = u[at]
+        a, b = np.empty_like(x), np.zeros_like(x)
+        a[:, 0] = start + x[:, 0]
+        for k in range(1, width):
+            a[:, k] = np.where(mask[:, k, None], x[:, k] + logsumexp(a[:, k - 1, :, None] + trans, axis=1), a[:, k - 1])
+        zs = logsumexp(a[:, -1], axis=1)
+        for k in range(width - 2, -1, -1):
+            b[:, k] = np.where(mask[:, k + 1, None], logsumexp(trans + (x[:, k + 1] + b[:, k + 1])[:, None, :], axis=2), 0)
+        for k in range(1, width):
+            on = mask[:, k]
+            edges += np.exp(a[on, k - 1, :, None] + trans + (x[on, k] + b[on, k])[:, None, :] - zs[on, None, None]).sum(axis=0)
+        z[part], node[at] = zs, np.exp(a + b - zs[:, None, None])[mask]
+    return z, node, edges
+
+
+def viterbi_all(u: np.ndarray, off: np.ndarray, start: np.ndarray, trans: np.ndarray) -> np.ndarray:
+    """Best labels of all tokens; ties go to the lowest label."""
+    out = np.zeros(len(u), dtype=np.int64)
+    for _, mask, at in _blocks(off):
+        n, width = mask.shape
+        x = np.zeros((n, width, u.shape[1]))
+        x[mask] = u[at]
+        best, back = start + x[:, 0], np.zeros(x.shape, dtype=np.int32)
+        same = np.arange(u.shape[1])
+        for k in range(1, width):
+            s = best[:, :, None] + trans
+            on = mask[:, k, None]
+            back[:, k] = np.where(on, s.argmax(axis=1), same)  # beyond its end a path stays where it is
+            best = np.where(on, s.max(axis=1) + x[:, k], best)
+        path = np.zeros((n, width), dtype=np.int64)
+        path[:, -1] = best.argmax(axis=1)
+        for k in range(width - 1, 0, -1):
+            path[:, k - 1] = back[np.arange(n), k, path[:, k]]
+        out[at] = path[mask]
+    return out
+
+
 @dataclass
 class CrfModel:
     labels: list[str]  # label 0 is 'O'
@@ -71,10 +129,27 @@ class CrfModel:
         return self.theta[:f].reshape(-1, n), self.theta[f : f + n], self.theta[f + n :].reshape(n, n)
 
 
+def _tokens(col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Offsets of the rows' tokens, and a table of features, one row a token."""
+    off = col.offsets.to_numpy().astype(np.int64)
+    inner = col.flatten()
+    flat = inner.flatten().to_numpy().astype(np.int64)
+    return off - off[0], flat.reshape(len(inner), -1) if len(inner) else flat.reshape(0, 1)
+
+
+def emission(weights: np.ndarray, feats: np.ndarray) -> np.ndarray:
+    """Sums of the weights of each token's features."""
+    out = weights[feats[:, 0]].copy()
+    for k in range(1, feats.shape[1]):
+        out += weights[feats[:, k]]
+    return out
+
+
 def sequences(docs: DataFrame, key: str, registry: FeatureRegistry, bits: int = 14, gold: DataFrame | None = None, labels: list[str] | None = None) -> DataFrame:
     """(key, text, toks, feats[, y]): one row per report; y from gold spans that hold the token."""
-    base = docs.select(key, "text", tokens(F.col("text")).alias("toks"))
-    base = base.withColumn("feats", registry.hashed(F.col("toks"), bits)).where(F.size("toks") > 0)
+    known = [F.col("known")] if registry.linked else []
+    base = docs.select(key, "text", *known, tokens(F.col("text")).alias("toks"))
+    base = base.withColumn("feats", registry.hashed(F.col("toks"), bits, *known)).where(F.size("toks") > 0).drop("known")
     if gold is None:
         return base
     spans = gold.groupBy(key).agg(F.collect_list(F.struct("start", "stop", "label")).alias("g"))
@@ -96,28 +171,34 @@ def fit(seqs: DataFrame, labels: list[str], bits: int = 14, l2: float = 0.05, mo
     def value_and_gradient(theta: np.ndarray) -> tuple[float, np.ndarray]:
         shared = spark.sparkContext.broadcast(theta)
 
-        def part(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        def part(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             w, s, t = CrfModel(labels, bits, shared.value).parts()
             g, like = np.zeros(size), 0.0
             base = (1 << bits) * n
             for b in batches:
-                for feats, y in zip(b["feats"], b["y"], strict=True):
-                    y = np.asarray(y)
-                    u = emission(w, feats)
-                    z, node, edge = forward_backward(u, s, t)
-                    like += u[np.arange(len(y)), y].sum() + s[y[0]] + t[y[:-1], y[1:]].sum() - z
-                    d = -node
-                    d[np.arange(len(y)), y] += 1
-                    for f, row in zip(feats, d, strict=True):
-                        np.add.at(g[:base].reshape(-1, n), np.asarray(f, dtype=np.int64), row)
-                    g[base : base + n] += d[0]
-                    e = -edge
-                    np.add.at(e, (y[:-1], y[1:]), 1)
-                    g[base + n :] += e.reshape(-1)
+                off, feats = _tokens(b.column(0))
+                if not len(feats):
+                    continue
+                y = b.column(1).flatten().to_numpy().astype(np.int64)
+                u = emission(w, feats)
+                z, node, edge = forward_backward_all(u, off, s, t)
+                first = off[:-1][np.diff(off) > 0]
+                inner = np.ones(len(y), dtype=bool)
+                inner[first] = False
+                inner = np.flatnonzero(inner)
+                like += u[np.arange(len(y)), y].sum() + s[y[first]].sum() + t[y[inner - 1], y[inner]].sum() - z.sum()
+                d = -node
+                d[np.arange(len(y)), y] += 1
+                per = g[:base].reshape(-1, n)
+                for k in range(n):
+                    per[:, k] += np.bincount(feats.ravel(), weights=np.repeat(d[:, k], feats.shape[1]), minlength=1 << bits)
+                g[base : base + n] += d[first].sum(axis=0)
+                e = np.bincount(y[inner - 1] * n + y[inner], minlength=n * n).reshape(n, n) - edge
+                g[base + n :] += e.reshape(-1)
             at = np.flatnonzero(g)
-            yield pd.DataFrame({"i": np.append(at, -1), "v": np.append(g[at], like)})
+            yield pa.RecordBatch.from_arrays([pa.array(np.append(at, -1)), pa.array(np.append(g[at], like))], names=["i", "v"])
 
-        rows = data.mapInPandas(part, "i long, v double").groupBy("i").agg(F.sum("v").alias("v")).toPandas()
+        rows = data.mapInArrow(part, "i long, v double").groupBy("i").agg(F.sum("v").alias("v")).toPandas()
         shared.unpersist()
         grad = np.zeros(size)
         there = rows["i"] >= 0
@@ -163,43 +244,55 @@ def _lbfgs(fn, x: np.ndarray, most: int, memory: int = 6, tol: float = 1e-4) ->
     return x, log
 
 
-def spans_of_labels(toks: list, names: list[str], text: str, conf: np.ndarray) -> list[tuple]:
-    """Runs of one label over tokens at most two characters apart."""
-    out: list[list] = []
-    before = "O"
-    for t, name, c in zip(toks, names, conf, strict=True):
-        if name != "O":
-            if name == before and t["start"] - out[-1][1] <= 2:
-                out[-1][1], out[-1][3] = t["stop"], min(out[-1][3], float(c))
-            else:
-                out.append([t["start"], t["stop"], name, float(c)])
-        before = name
-    return [(s, e, n, text[s:e], c) for s, e, n, c in out]
+def span_runs(off: np.ndarray, start: np.ndarray, stop: np.ndarray, y: np.ndarray, conf: np.ndarray) -> tuple[np.ndarray, ...]:
+    """Runs of one named label over tokens of one row at most two characters apart: row, start, stop, label, least confidence."""
+    named = y > 0
+    row = np.repeat(np.arange(len(off) - 1), np.diff(off))
+    joins = np.zeros(len(y), dtype=bool)
+    joins[1:] = named[1:] & (y[1:] == y[:-1]) & (row[1:] == row[:-1]) & (start[1:] - stop[:-1] <= 2)
+    head = np.flatnonzero(named & ~joins)
+    if not len(head):
+        none = np.zeros(0, np.int64)
+        return none, none, none, none, np.zeros(0)
+    run = np.cumsum(named & ~joins)[named] - 1
+    last = np.zeros(len(head), dtype=np.int64)
+    np.maximum.at(last, run, np.flatnonzero(named))
+    least = np.ones(len(head))
+    np.minimum.at(least, run, conf[named])
+    return row[head], start[head], stop[last], y[head], least
 
 
 def tag(docs: DataFrame, key: str, model: CrfModel, registry: FeatureRegistry, decode: str = "posterior", threshold: float | None = None) -> DataFrame:
     """(key, start, stop, label, value, confidence). threshold: take the best named label already at this posterior."""
+    if decode not in ("posterior", "viterbi"):
+        raise ValueError(f"unknown decoder {decode}")
     spark = docs.sparkSession
     ship_package(spark)
     shared = spark.sparkContext.broadcast(model)
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = shared.value
         w, s, t = m.parts()
         for b in batches:
-            rows = []
-            for k, text, toks, feats in zip(b[key], b["text"], b["toks"], b["feats"], strict=True):
-                u = emission(w, feats)
-                _, node, _ = forward_backward(u, s, t)
-                y = viterbi(u, s, t) if decode == "viterbi" else node.argmax(axis=1)
-                if threshold is not None and len(m.labels) > 1:
-                    named = node[:, 1:].argmax(axis=1) + 1
-                    y = np.where(node[np.arange(len(y)), named] >= threshold, named, y)
-                rows += [(k, *x) for x in spans_of_labels(toks, [m.labels[i] for i in y], text, node[np.arange(len(y)), y])]
-            yield pd.DataFrame(rows, columns=[key, "start", "stop", "label", "value", "confidence"])
-
-    seqs = sequences(docs, key, registry, model.bits)
-    return seqs.mapInPandas(run, f"{key} long, start int, stop int, label string, value string, confidence double")
+            off, feats = _tokens(b.column(3))
+            if not len(feats):
+                continue
+            toks = b.column(2).flatten()
+            start, stop = (toks.field(k).to_numpy().astype(np.int64) for k in (0, 1))
+            u = emission(w, feats)
+            _, node, _ = forward_backward_all(u, off, s, t)
+            y = viterbi_all(u, off, s, t) if decode == "viterbi" else node.argmax(axis=1)
+            if threshold is not None and len(m.labels) > 1:
+                best = node[:, 1:].argmax(axis=1) + 1
+                y = np.where(node[np.arange(len(y)), best] >= threshold, best, y)
+            row, lo, hi, label, conf = span_runs(off, start, stop, y, node[np.arange(len(y)), y])
+            text = {r: b.column(1)[r].as_py() for r in np.unique(row).tolist()}
+            values = [text[r][i:j] for r, i, j in zip(row.tolist(), lo.tolist(), hi.tolist(), strict=True)]
+            cols = [b.column(0).take(pa.array(row)), pa.array(lo.astype(np.int32)), pa.array(hi.astype(np.int32)), pa.array([m.labels[k] for k in label.tolist()], pa.string()), pa.array(values, pa.string()), pa.array(conf)]
+            yield pa.RecordBatch.from_arrays(cols, names=[key, "start", "stop", "label", "value", "confidence"])
+
+    seqs = sequences(docs, key, registry, model.bits).select(F.col(key).cast("long").alias(key), "text", "toks", "feats")
+    return seqs.mapInArrow(run, f"{key} long, start int, stop int, label string, value string, confidence double")
 
 
 def binary_svm_spans(train: DataFrame, docs: DataFrame, key: str, registry: FeatureRegistry, gold: DataFrame, bits: int = 12, rounds: int = 20) -> DataFrame:

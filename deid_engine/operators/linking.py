@@ -1,4 +1,8 @@
-"""Linking extracted attributes to persons: report heuristic, joins, probabilistic linkage, conflict resolution."""
+"""Linking extracted attributes to persons: report heuristic, joins, probabilistic linkage, conflict resolution.
+
+Defined results: null values agree with nothing and link nothing; ties go to the smallest value or id; empty inputs give
+empty results; repeated rows count once as values and once each as evidence; other columns are ignored or kept as said.
+"""
 
 from __future__ import annotations
 
@@ -10,7 +14,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from deid_engine.operators.components import connected_components
-from deid_engine.session import materialize
+from deid_engine.session import stored
 
 
 def link_by_report(spans: DataFrame, labels: tuple[str, ...], key: str = "report_id") -> DataFrame:
@@ -122,7 +126,8 @@ def fit_em(counts: DataFrame, names: list[str], rounds: int = 40, smooth: float
 def best_match(decided: DataFrame, a_id: str, b_id: str) -> DataFrame:
     """One partner for each left row: highest weight, then smallest id."""
     w = Window.partitionBy(a_id).orderBy(F.col("weight").desc(), F.col(b_id))
-    return decided.where(F.col("decision") == "match").withColumn("_r", F.row_number().over(w)).where("_r = 1").drop("_r")
+    ranked = decided.where(F.col("decision") == "match").select(F.struct("*").alias("row"), F.row_number().over(w).alias("r"))
+    return ranked.where("r = 1").select("row.*")
 
 
 def shared_identifier_components(spans: DataFrame, key: str) -> DataFrame:
@@ -151,21 +156,50 @@ def identifier_view(resolved: DataFrame, entity: str, attributes: tuple[str, ...
     return resolved.groupBy(entity).pivot("attribute", list(attributes)).agg(F.first("value"))
 
 
-def feedback_loop(texts: DataFrame, seeds: DataFrame, key: str, value_of_entity: DataFrame, most_rounds: int = 5) -> tuple[DataFrame, list[int]]:
-    """Alternate extraction and linking until no span is added.
+def known_values(linked: DataFrame, value_of_entity: DataFrame, key: str) -> DataFrame:
+    """(key, known): what is known of the entity that a text is linked to, as an array of (label, value).
+
+    linked: (key, entity_id); value_of_entity: (entity_id, label, value).
+    """
+    return linked.join(value_of_entity, "entity_id").groupBy(key).agg(F.array_sort(F.collect_set(F.struct("label", "value"))).alias("known"))
+
+
+def lookup(texts: DataFrame, key: str) -> DataFrame:
+    """(key, label, value) of the known values of a text's entity that stand in it as whole words."""
+    each = texts.where(F.col("known").isNotNull()).select(key, "text", F.explode("known").alias("k")).where("k.value <> ''")
+    whole = F.concat(F.lit(r"(^|[^\p{L}\p{N}])\Q"), F.col("k.value"), F.lit(r"\E($|[^\p{L}\p{N}])"))
+    return each.where(F.col("text").contains(F.col("k.value")) & F.regexp_like("text", whole)).select(key, "k.label", "k.value")
+
+
+@dataclass
+class Feedback:
+    """Spans (key, label, value, and more as the extractor gives), their number by round, and whether they settled."""
+
+    spans: DataFrame
+    counts: list[int]
+    settled: bool
+
+
+def feedback_loop(texts: DataFrame, key: str, extract, value_of_entity: DataFrame, by: tuple[str, ...] = ("RecordNo", "AccountNo"), most_rounds: int | None = None) -> Feedback:
+    """Alternate extraction and linking until a round finds the same spans as the one before.
 
-    seeds: (key, label, value) from a first extraction; value_of_entity: (entity_id, label, value) of the
-    structured side. A text whose value belongs to an entity is linked to it, and other values of that entity that
-    occur in the text are extracted in the next round. Returns all (key, label, value) and the number by round.
+    extract(texts) is run anew each round on texts(key, text, known): known are the values of the entity that the text
+    was linked to by the round before (null: none), for an extractor to look up or to make features of. A text is
+    linked to the smallest entity that has one of its values of the labels in `by`. An extractor that only adds spans
+    settles by itself; for any other most_rounds ends the loop, and the result says so.
     """
-    have = materialize(seeds.select(key, "label", "value").distinct())
-    counts = [have.count()]
-    for _ in range(most_rounds):
-        linked = have.join(value_of_entity.where(F.col("label").isin("RecordNo", "AccountNo")), ["label", "value"]).select(key, "entity_id").distinct()
-        known = linked.join(value_of_entity, "entity_id").join(texts.select(key, "text"), key).where(F.col("text").contains(F.col("value"))).select(key, "label", "value")
-        now = materialize(have.unionByName(known).distinct())
-        counts.append(now.count())
-        if counts[-1] == counts[-2]:
-            break
-        have = now
-    return have, counts
+    plain = texts.select(key, "text")
+    named = value_of_entity.where(F.col("label").isin(list(by)))
+    now = texts.select(key, "text", F.lit(None).cast("array<struct<label:string,value:string>>").alias("known"))
+    before, counts = None, []
+    while most_rounds is None or len(counts) < most_rounds:
+        spans = stored(extract(now))
+        found = spans.select(key, "label", "value").distinct()
+        mark = found.agg(F.count("*").alias("n"), F.bit_xor(F.xxhash64(key, "label", "value")).alias("h")).first()
+        counts.append(mark["n"])
+        if before == mark:
+            return Feedback(spans, counts, True)
+        before = mark
+        linked = found.join(named, ["label", "value"]).groupBy(key).agg(F.min("entity_id").alias("entity_id"))
+        now = stored(plain.join(known_values(linked, value_of_entity, key), key, "left").select(key, "text", "known"))
+    return Feedback(spans, counts, False)

@@ -337,13 +337,44 @@ def identifier_view(spark, d):
     return linking.identifier_view(resolved(spark, d), "person_id", _ATTRS)
 
 
+_IDS = ("Name", "RecordNo", "AccountNo", "Address")
+
+
+def _entity_values(spark, d):
+    cols = {"Name": "name", "RecordNo": "record_no", "AccountNo": "account_no", "Address": "address"}
+    return synth.persons(spark, d).select(F.col("person_id").alias("entity_id"), *(F.col(c).alias(n) for n, c in cols.items())).unpivot("entity_id", list(cols), "label", "value")
+
+
+def _rules_and_lookup(docs):
+    """Record and account numbers by rule, other identifiers by what is known of the linked entity."""
+    by_rule = rules.find(docs, "report_id", tuple(r for r in rules.REPORT_PACK if r.label in ("RecordNo", "AccountNo"))).select("report_id", "label", "value")
+    return by_rule.unionByName(linking.lookup(docs, "report_id")).distinct()
+
+
+_ROUND1 = "SELECT report_id, 'RecordNo' AS label, unnest(regexp_extract_all(text, 'MR-[0-9]{2}-[0-9]{6}')) AS value FROM r UNION SELECT report_id, 'AccountNo', unnest(regexp_extract_all(text, 'AC[0-9]{7}')) FROM r"
+_EV = " UNION ALL ".join(f"SELECT person_id, '{n}' AS label, {c} AS value FROM p" for n, c in (("Name", "name"), ("RecordNo", "record_no"), ("AccountNo", "account_no"), ("Address", "address")))
+
+
+def _round(n):
+    """One more extraction, from what the round before linked."""
+    link = f"l{n} AS MATERIALIZED (SELECT report_id, min(person_id) AS person_id FROM s{n - 1} JOIN ev USING (label, value) WHERE label IN ('RecordNo', 'AccountNo') GROUP BY 1)"
+    return f"{link}, s{n} AS MATERIALIZED (SELECT * FROM s0 UNION SELECT r.report_id, label, value FROM l{n} JOIN ev USING (person_id) JOIN r ON r.report_id = l{n}.report_id WHERE CASE WHEN contains(text, value) THEN regexp_matches(text, '(^|[^\\p{{L}}\\p{{N}}])' || regexp_escape(value) || '($|[^\\p{{L}}\\p{{N}}])') ELSE FALSE END)"
+
+
+_FEEDBACK = f"WITH r AS MATERIALIZED ({synth.REPORTS}), p AS MATERIALIZED ({synth.PERSONS}), ev AS MATERIALIZED ({_EV}), s0 AS MATERIALIZED ({_ROUND1}), {_round(1)}, {_round(2)} SELECT * FROM s2"
+
+
+@query("feedback_spans", _FEEDBACK)
+def feedback_spans(spark, d):
+    """Spans when extraction and linking have settled."""
+    got = linking.feedback_loop(synth.reports(spark, d), "report_id", _rules_and_lookup, _entity_values(spark, d))
+    return got.spans.select("report_id", "label", "value")
+
+
 @query("feedback_rounds")
 def feedback_rounds(spark, d):
-    p = synth.persons(spark, d)
-    cols = {"Name": "name", "RecordNo": "record_no", "AccountNo": "account_no", "Address": "address"}
-    values = p.select(F.col("person_id").alias("entity_id"), *(F.col(c).alias(n) for n, c in cols.items())).unpivot("entity_id", list(cols), "label", "value")
-    spans, counts = linking.feedback_loop(synth.reports(spark, d), rule_spans(spark, d).where("label IN ('RecordNo', 'AccountNo')"), "report_id", values)
-    return spark.createDataFrame(list(enumerate(counts)), "round int, spans long")
+    got = linking.feedback_loop(synth.reports(spark, d), "report_id", _rules_and_lookup, _entity_values(spark, d))
+    return spark.createDataFrame([(i, n, got.settled) for i, n in enumerate(got.counts)], "round int, spans long, settled boolean")
 
 
 @query("hetero_view", "SELECT 'persons' AS source, count(*) AS n FROM customer UNION ALL SELECT 'suppliers', count(*) FROM supplier UNION ALL SELECT 'reports', count(*) FROM orders UNION ALL SELECT 'documents', count(*) FROM documents UNION ALL SELECT 'turns', count(*) FROM conversations UNION ALL SELECT 'pages', count(*) FROM pages")
@@ -500,6 +531,35 @@ def feature_ablation(spark, d):
     return res
 
 
+@query("crf_linked_features")
+def crf_linked_features(spark, d):
+    """The learned tagger in the feedback loop: linked values of a report's entity are features of its tokens."""
+    reg = FeatureRegistry().with_linked()
+    train, held, gold, truth = _split(spark, d)
+    values = stored(_entity_values(spark, d))
+    named = values.where(F.col("label").isin("RecordNo", "AccountNo"))
+
+    def known(docs, spans):
+        linked = spans.join(named, ["label", "value"]).groupBy("report_id").agg(F.min("entity_id").alias("entity_id"))
+        return docs.join(linking.known_values(linked, values, "report_id"), "report_id", "left")
+
+    # as a text is seen before anything is known of its entity, and as it is seen after
+    both = known(train, gold).unionByName(train.withColumn("known", F.lit(None).cast("array<struct<label:string,value:string>>")))
+    m = crf.fit(crf.sequences(both, "report_id", reg, gold=gold, labels=LABELS), LABELS, most_rounds=12)
+    got = linking.feedback_loop(held, "report_id", lambda docs: crf.tag(docs, "report_id", m, reg), values, most_rounds=4)
+    return measures.span_scores(got.spans, truth)
+
+
+@query("integrated_learned")
+def integrated_learned(spark, d):
+    """The whole path with the learned tagger on the reports it was not trained on: identifiers that stay readable."""
+    reg = FeatureRegistry()
+    train, held, gold, truth = _split(spark, d)
+    m = crf.fit(crf.sequences(train, "report_id", reg, gold=gold, labels=LABELS), LABELS, most_rounds=12)
+    out = integrated.deidentify(held, "report_id", synth.persons(spark, d), lambda docs: crf.tag(docs, "report_id", m, reg), "statistical", mondrian.Principle(5, 2))
+    return measures.leak_rate(out.texts, truth, list(_IDS))
+
+
 @query("svm_binary_report")
 def svm_binary_report(spark, d):
     train, held, gold, spans = _split(spark, d)
@@ -524,5 +584,5 @@ def svm_embeddings(spark, d):
 def annotation_curve(spark, d):
     """Only the reports tagged by hand are bounded; each round tags and scores every other report."""
     reports, held, gold, truth = _split(spark, d, BATCH * ROUNDS)
-    out = annotation.run_loop(reports, gold.unionByName(truth), held, LABELS, BATCH, ROUNDS)
+    out = annotation.run_loop(reports, gold.unionByName(truth), held, LABELS, BATCH, ROUNDS, selector="least_confidence")
     return spark.createDataFrame([tuple(int(v) for v in r.values()) for r in out], "round int, tagged int, added long, removed long, relabelled long, f1 long")

@@ -3,15 +3,16 @@
 import itertools
 
 import numpy as np
+import pytest
 from pyspark.sql import functions as F
 
 from deid_engine import policy, synth
-from deid_engine.functions.text import FeatureRegistry, explain_features, strip_html, tokenize
+from deid_engine.functions.text import FeatureRegistry, explain_features, strip_html, tokenize, tokens
 from deid_engine.operators import annotation, crf, linking, measures, rules
 from deid_engine.operators.components import connected_components
 from deid_engine.queries import texts
 
-SENTENCE = "History: 61 year old male, chart SH-02-22222, seen 6/22/01. Größe é ñ."
+SENTENCE = "History: 61 year old male, chart QX-31-70815, seen 3/9/07. Größe é ñ."
 
 
 def test_token_offsets(spark):
@@ -23,14 +24,14 @@ def test_token_offsets(spark):
 
 def test_worked_sentence(spark):
     docs = spark.createDataFrame([(1, SENTENCE)], "report_id long, text string")
-    found = [("Age", "61"), ("Gender", "male"), ("RecordNo", "SH-02-22222")]
+    found = [("Age", "61"), ("Gender", "male"), ("RecordNo", "QX-31-70815")]
     spans = spark.createDataFrame([(1, SENTENCE.index(v), SENTENCE.index(v) + len(v), n, v) for n, v in found], "report_id long, start int, stop int, label string, value string")
     marked = rules.render_markup(docs, spans, "report_id")
     assert "<Age>61</Age> year old <Gender>male</Gender>" in marked.first()["marked"]
     text, back = rules.parse_markup(marked, "report_id")
     assert text.first()["text"] == SENTENCE and sorted(back.collect()) == sorted(spans.collect())
     out = rules.rewrite(docs, spans, "report_id", {"Age": "remove", "Gender": "keep", "RecordNo": "mask"}).first()["text"]
-    assert out == SENTENCE.replace("61", "", 1).replace("SH-02-22222", "**-**-*****")
+    assert out == SENTENCE.replace("61", "", 1).replace("QX-31-70815", "**-**-*****")
 
 
 def test_markup_of_special_characters(spark):
@@ -87,6 +88,49 @@ def test_field_learns_and_likelihood_grows(spark, sf):
     assert got["f1"] > 700_000
 
 
+def test_batched_recursions_equal_single_ones():
+    rng = np.random.default_rng(4)
+    sizes = [3, 1, 7, 0, 4, 1]
+    off = np.concatenate([[0], np.cumsum(sizes)])
+    u, s, t = rng.normal(size=(off[-1], 4)), rng.normal(size=4), rng.normal(size=(4, 4))
+    z, node, edges = crf.forward_backward_all(u, off, s, t)
+    path = crf.viterbi_all(u, off, s, t)
+    total = np.zeros((4, 4))
+    for k, n in enumerate(sizes):
+        if n:
+            part = slice(off[k], off[k + 1])
+            one = crf.forward_backward(u[part], s, t)
+            assert np.isclose(z[k], one[0]) and np.allclose(node[part], one[1])
+            assert (path[part] == crf.viterbi(u[part], s, t)).all()
+            total += one[2]
+    assert np.allclose(edges, total)
+
+
+def test_annotation_store_and_corrections(spark):
+    span = lambda *rows: spark.createDataFrame(rows, "report_id long, start int, stop int, label string, value string")
+    store = annotation.AnnotationStore(spark).tag(span((1, 0, 3, "Name", "Ada"), (1, 5, 7, "Age", "40")), "predicted")
+    store.remove(span((1, 5, 7, "Age", "40"))).correct(span((1, 0, 3, "Name", "Ada")), "Diagnosis").tag(span((2, 1, 2, "Age", "9")))
+    assert sorted((r["report_id"], r["label"]) for r in store.current().collect()) == [(1, "Diagnosis"), (2, "Age")]
+    pred, gold = span((1, 0, 3, "Name", "x"), (1, 4, 5, "Age", "y")), span((1, 0, 3, "Name", "x"), (1, 8, 9, "Age", "z"))
+    wrong, missed = annotation.corrections(pred, gold)
+    assert [r["start"] for r in wrong.collect()] == [4] and [r["start"] for r in missed.collect()] == [8]
+    assert annotation.corrections(pred, gold, error=1.0)[0].isEmpty()
+    with pytest.raises(ValueError):
+        annotation.choose(pred, 1, "no such", None, FeatureRegistry())
+
+
+def test_linked_values_are_features(spark):
+    reg = FeatureRegistry().with_linked()
+    d = spark.createDataFrame([(1, "Ada met Bo", [("Name", "ADA Lovelace")]), (2, "Ada", None)], "id long, text string, known array<struct<label:string,value:string>>")
+    got = {r["id"]: r["f"] for r in d.select("id", reg.strings(tokens(F.col("text")), F.col("known")).alias("f")).collect()}
+    assert [f[0] for f in got[1]] == ["linked=Name", "linked=none", "linked=none"] and got[2][0][0] == "linked=none"
+
+
+def test_markup_that_does_not_close_is_text(spark):
+    d = spark.createDataFrame([(1, "<Age>77</Name> <Age>4</Age>")], "id long, marked string")
+    assert [r["value"] for r in rules.parse_markup(d, "id")[1].collect()] == ["4"]
+
+
 def test_perfect_and_empty_scores(spark, sf):
     g = synth.gold(spark, sf).where("report_id < 50")
     assert measures.span_scores(g, g).where("label = 'ALL'").first()["f1"] == 1_000_000
@@ -130,7 +174,7 @@ def test_every_report_is_trained_on_or_scored(spark, sf):
 
 def test_annotation_cycle_scores_every_other_report(spark, sf, monkeypatch):
     seen = {}
-    monkeypatch.setattr(annotation, "run_loop", lambda pool, gold, held, labels, batch, rounds: seen.update(pool=pool, gold=gold, held=held, n=batch * rounds) or [dict.fromkeys("abcdef", 0)])
+    monkeypatch.setattr(annotation, "run_loop", lambda pool, gold, held, labels, batch, rounds, **options: seen.update(pool=pool, gold=gold, held=held, n=batch * rounds) or [dict.fromkeys("abcdef", 0)])
     texts.annotation_curve(spark, sf)
     assert seen["pool"].count() == seen["n"] and seen["held"].count() == synth.reports(spark, sf).count() - seen["n"]
     assert seen["gold"].count() == synth.gold(spark, sf).count()
