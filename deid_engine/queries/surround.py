@@ -2,16 +2,16 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from deid_engine import synth
 from deid_engine.catalog import sql
+from deid_engine.functions.text import tokens
+from deid_engine.operators import linking, measures
+from deid_engine.operators import principles as pri
 from deid_engine.queries.registry import query
-from deid_engine.session import load, stored
+from deid_engine.session import load, own_folder, stored
 from deid_engine.streaming import windows as sw
 
 P = f"({synth.PERSONS}) p"
@@ -123,8 +123,7 @@ def arr_ngrams(spark, d):
 for _fmt in ("csv", "json", "orc"):
 
     def _trip(spark, d, fmt=_fmt):
-        base = spark.conf.get("spark.checkpoint.dir", None) or f"{tempfile.gettempdir()}/deid_engine_trips"
-        path = f"{base}/trip_{fmt}_{uuid.uuid4().hex}"
+        path = own_folder(spark, f"trip_{fmt}_")
         c = load(spark, d, "customer")
         c.write.format(fmt).option("header", "true").save(path)
         return spark.read.format(fmt).schema(c.schema).option("header", "true").load(path)
@@ -134,8 +133,7 @@ for _fmt in ("csv", "json", "orc"):
 
 @query("sink_partitioned", f"SELECT release_id, count(*) AS n FROM ({synth.RELEASES}) r GROUP BY 1")
 def sink_partitioned(spark, d):
-    base = spark.conf.get("spark.checkpoint.dir", None) or f"{tempfile.gettempdir()}/deid_engine_trips"
-    path = f"{base}/releases_{uuid.uuid4().hex}"
+    path = own_folder(spark, "releases_")
     synth.releases(spark, d).write.partitionBy("release_id").parquet(path)
     return spark.read.parquet(path).groupBy("release_id").agg(F.count("*").alias("n"))
 
@@ -152,3 +150,83 @@ query("stream_sliding", "SELECT epoch_us(s) // 1000000 AS start, count(*) AS n F
 query("stream_dedup", "SELECT DISTINCT user_id, event_type FROM events")(lambda spark, d: sw.dedup(spark, d))
 query("stream_static_generalise", f"SELECT event_id, zip FROM (SELECT event_id, substr(zipcode, 1, 2) || '***' AS zip FROM events JOIN {P} ON user_id = person_id) x")(lambda spark, d: sw.static_join(spark, d))
 query("stream_stateless_scrub", "SELECT doc_id, md5(regexp_replace(text, '[A-Za-z0-9._%+-]+@[A-Za-z0-9.-]+\\.[a-z]+', '[Email]', 'g')) AS h FROM documents")(lambda spark, d: sw.scrub(spark, d))
+query("stream_session", "SELECT user_id, epoch_us(min(ts)) // 1000000 AS start, count(*) AS n FROM (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 1 HOUR THEN 0 ELSE 1 END AS fresh FROM events) a) b GROUP BY user_id, s")(lambda spark, d: sw.sessions(spark, d))
+query("stream_hold_until_k", "SELECT event_type, count(DISTINCT user_id) AS persons FROM events GROUP BY 1 HAVING count(DISTINCT user_id) >= 5")(lambda spark, d: sw.held(spark, d, 5))
+
+
+@query("stream_upsert", "SELECT coalesce(c_custkey, user_id) AS user_id, coalesce(c_mktsegment, v) AS segment FROM customer FULL OUTER JOIN (SELECT user_id, max(event_type) AS v FROM events GROUP BY 1) e ON c_custkey = user_id")
+def stream_upsert(spark, d):
+    """Persons completed, and unknown ones added, by batches of events."""
+    view = load(spark, d, "customer").select(F.col("c_custkey").alias("user_id"), F.col("c_mktsegment").alias("segment"))
+    return sw.upsert_batches(sw.table_stream(spark, d, "events").select("user_id", F.col("event_type").alias("segment")), view, "user_id", ["segment"])
+
+
+# further operators around the methods, by the library's functions
+@query("scan_customer", "SELECT c_custkey, c_name FROM customer")
+def scan_customer(spark, d):
+    return spark.read.schema("c_custkey long, c_name string").parquet(f"{d}/customer.parquet")
+
+
+@query("join_left_view", f"SELECT person_id, count(o_orderkey) AS reports FROM {P} LEFT JOIN orders ON o_custkey = person_id GROUP BY 1")
+def join_left_view(spark, d):
+    o = load(spark, d, "orders").groupBy(F.col("o_custkey").alias("k")).agg(F.count("*").alias("reports"))
+    p = synth.persons(spark, d).select("person_id")
+    return p.join(o, F.col("person_id") == F.col("k"), "left").select("person_id", F.coalesce("reports", F.lit(0)).alias("reports"))
+
+
+@query("join_span_overlap", f"WITH g AS ({synth.GOLD}) SELECT label, count(*) AS gold, count(*) FILTER (WHERE stop > start + 2) AS touched FROM g GROUP BY 1")
+def join_span_overlap(spark, d):
+    """Known spans that are touched by what was found two characters further on."""
+    g = synth.gold(spark, d)
+    return measures.overlap_scores(g.withColumns({"start": F.col("start") + 2, "stop": F.col("stop") + 2}), g)
+
+
+_same("lateral_spans", "SELECT doc_id, v FROM documents, LATERAL explode(regexp_extract_all(text, '[0-9]{16}', 0)) AS x(v)", "SELECT doc_id, unnest(regexp_extract_all(text, '[0-9]{16}')) AS v FROM documents")
+
+
+@query("agg_median_approx")
+def agg_median_approx(spark, d):
+    return synth.persons(spark, d).groupBy("gender").agg(F.percentile_approx("age", 0.5, 1000).alias("median"))
+
+
+_ENT = "CAST(round((ln(sum(c)) - sum(c * ln(c)) / sum(c)) * 1000000) AS BIGINT)"
+
+
+@query("agg_entropy", f"SELECT nation, {_ENT} AS entropy FROM (SELECT nation, diagnosis, count(*) AS c FROM {P} GROUP BY 1, 2) x GROUP BY 1")
+def agg_entropy(spark, d):
+    return pri.diversity(synth.persons(spark, d), ["nation"], "diagnosis").select("nation", "entropy")
+
+
+@query("math_entropy", f"SELECT {_ENT} AS entropy FROM (SELECT gender, count(*) AS c FROM {P} GROUP BY 1) x")
+def math_entropy(spark, d):
+    return pri.diversity(synth.persons(spark, d).withColumn("every", F.lit(1)), ["every"], "gender").select("entropy")
+
+
+@query("resolve_most_frequent", "SELECT o_custkey, 'priority' AS attribute, o_orderpriority AS value FROM (SELECT o_custkey, o_orderpriority, row_number() OVER (PARTITION BY o_custkey ORDER BY count(*) DESC, o_orderpriority) AS r FROM orders GROUP BY 1, 2) x WHERE r = 1")
+def resolve_most_frequent(spark, d):
+    o = load(spark, d, "orders").select("o_custkey", F.lit("priority").alias("attribute"), F.col("o_orderpriority").alias("value"))
+    return linking.resolve(o, "o_custkey", "most_frequent")
+
+
+@query("pivot_identifier_view", f"SELECT person_id, gender, zipcode FROM {P}")
+def pivot_identifier_view(spark, d):
+    long = synth.persons(spark, d).unpivot("person_id", ["gender", "zipcode"], "attribute", "value")
+    return linking.identifier_view(long, "person_id", ("gender", "zipcode"))
+
+
+_same("str_regexp_all", "SELECT doc_id, CAST(size(regexp_extract_all(text, '[0-9]+', 0)) AS BIGINT) AS n FROM documents WHERE text IS NOT NULL", "SELECT doc_id, len(regexp_extract_all(text, '[0-9]+')) AS n FROM documents WHERE text IS NOT NULL")
+_same("str_overlay", f"SELECT person_id, overlay(record_no PLACING '**' FROM 4 FOR 2) AS v FROM {P}", f"SELECT person_id, substr(record_no, 1, 3) || '**' || substr(record_no, 6) AS v FROM {P}")
+_same("date_age", f"SELECT person_id, datediff(DATE '2024-01-01', birth_date) AS days FROM {P}", f"SELECT person_id, date_diff('day', birth_date, DATE '2024-01-01') AS days FROM {P}")
+
+
+@query("arr_tokens", r"SELECT item_id, len(regexp_extract_all(text, '[\p{L}]+|[0-9]+|[^\s\p{L}0-9]')) AS n FROM benchmark WHERE text IS NOT NULL")
+def arr_tokens(spark, d):
+    return load(spark, d, "benchmark").where("text IS NOT NULL").select("item_id", F.size(tokens(F.col("text"))).cast("long").alias("n"))
+
+
+@query("arr_signature", f"WITH r AS ({synth.RELEASES}) SELECT r.release_id, person_id, s AS signature FROM r JOIN (SELECT release_id, gender, string_agg(DISTINCT sensitive, ',' ORDER BY sensitive) AS s FROM r GROUP BY 1, 2) g ON g.release_id = r.release_id AND g.gender = r.gender")
+def arr_signature(spark, d):
+    return pri.signatures(synth.releases(spark, d), ["gender"], 2).select("release_id", "person_id", "signature")
+
+
+_same("json_report", "SELECT to_json(named_struct('id', o_orderkey, 'status', o_orderstatus)) AS j FROM orders", "SELECT '{\"id\":' || o_orderkey || ',\"status\":\"' || o_orderstatus || '\"}' AS j FROM orders")

@@ -358,7 +358,7 @@ _EV = " UNION ALL ".join(f"SELECT person_id, '{n}' AS label, {c} AS value FROM p
 def _round(n):
     """One more extraction, from what the round before linked."""
     link = f"l{n} AS MATERIALIZED (SELECT report_id, min(person_id) AS person_id FROM s{n - 1} JOIN ev USING (label, value) WHERE label IN ('RecordNo', 'AccountNo') GROUP BY 1)"
-    return f"{link}, s{n} AS MATERIALIZED (SELECT * FROM s0 UNION SELECT r.report_id, label, value FROM l{n} JOIN ev USING (person_id) JOIN r ON r.report_id = l{n}.report_id WHERE CASE WHEN contains(text, value) THEN regexp_matches(text, '(^|[^\\p{{L}}\\p{{N}}])' || regexp_escape(value) || '($|[^\\p{{L}}\\p{{N}}])') ELSE FALSE END)"
+    return f"{link}, s{n} AS MATERIALIZED (SELECT * FROM s0 UNION SELECT r.report_id, label, value FROM l{n} JOIN ev USING (person_id) JOIN r ON r.report_id = l{n}.report_id WHERE contains(text, value))"
 
 
 _FEEDBACK = f"WITH r AS MATERIALIZED ({synth.REPORTS}), p AS MATERIALIZED ({synth.PERSONS}), ev AS MATERIALIZED ({_EV}), s0 AS MATERIALIZED ({_ROUND1}), {_round(1)}, {_round(2)} SELECT * FROM s2"

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import os
+import re
 import tempfile
 import uuid
 import zipfile
@@ -57,20 +58,41 @@ def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
-def materialize(df: DataFrame) -> DataFrame:
-    """Reliable checkpoint in the folder that the cluster names; a local folder only where none is named."""
-    spark = df.sparkSession
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that spark.checkpoint.dir names (or one that was set on the context); a temporary one on a local master.
+
+    On a cluster a machine's own folder is not seen by the others, so there the setting must be given.
+    """
     sc = spark.sparkContext
+    where = spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
+    if where is None:
+        if not re.fullmatch(r"local(\[[^\]]*\])?", sc.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all machines share")
+        where = os.path.join(tempfile.gettempdir(), "deid_engine_checkpoints")
+    return where.rstrip("/")
+
+
+def materialize(df: DataFrame) -> DataFrame:
+    """Reliable checkpoint in the shared folder."""
+    sc = df.sparkSession.sparkContext
     if sc.getCheckpointDir() is None:
-        where = spark.conf.get("spark.checkpoint.dir", None)
-        sc.setCheckpointDir(where or os.path.join(tempfile.gettempdir(), "deid_engine_checkpoints"))
+        sc.setCheckpointDir(shared_folder(df.sparkSession))
     return df.checkpoint(eager=True)
 
 
+def own_folder(spark: SparkSession, what: str = "") -> str:
+    """A new path below this application's part of the shared folder."""
+    return f"{shared_folder(spark)}/deid_engine/{spark.sparkContext.applicationId}/{what}{uuid.uuid4().hex}"
+
+
 def stored(df: DataFrame) -> DataFrame:
-    """Write a table under the shared checkpoint folder and read it back: columnar, and safe from lost executors."""
-    spark = df.sparkSession
-    where = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir() or os.path.join(tempfile.gettempdir(), "deid_engine_checkpoints")
-    path = f"{where.rstrip('/')}/deid_engine/{spark.sparkContext.applicationId}/{uuid.uuid4().hex}"
+    """Write a table under the shared folder and read it back: columnar, and safe from lost executors."""
+    path = own_folder(df.sparkSession)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def clear_stored(spark: SparkSession) -> None:
+    """Delete all that this application has stored; results that were not written elsewhere can no longer be read."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(f"{shared_folder(spark)}/deid_engine/{spark.sparkContext.applicationId}")
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
