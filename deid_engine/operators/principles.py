@@ -73,11 +73,11 @@ def closeness_numeric(df: DataFrame, qi: list[str], sensitive: str) -> DataFrame
     own = there.groupBy(*qi, F.col(sensitive).alias("v")).agg(F.count("*").alias("c")).join(q.select("v", "i", "q", "sq"), "v")
     own = own.withColumn("p", F.sum("c").over(per) / F.sum("c").over(Window.partitionBy(*qi))).withColumn("b", F.lead("i", 1, m).over(per)).withColumn("upto", F.lead(F.col("sq") - F.col("q")).over(per))
     first = F.row_number().over(per) == 1
-    ends = q.where(F.col("i") == m - 1).select(F.col("sq").alias("last"))  # one row
+    last = F.lit(q.where(F.col("i") == m - 1).first()["sq"])
     a_sum = F.col("sq") - F.col("q")
-    stretch = F.struct(F.col("p"), F.col("i").alias("a"), F.col("b"), a_sum.alias("a_sum"), F.coalesce("upto", "last").alias("b_sum"))
+    stretch = F.struct(F.col("p"), F.col("i").alias("a"), F.col("b"), a_sum.alias("a_sum"), F.coalesce(F.col("upto"), last).alias("b_sum"))
     lead = F.struct(F.lit(0.0).alias("p"), F.lit(1).cast("long").alias("a"), F.col("i").alias("b"), F.lit(0.0).alias("a_sum"), a_sum.alias("b_sum"))
-    each = own.withColumn("first", first).join(F.broadcast(ends)).select(*qi, F.explode(F.when(F.col("first"), F.array(stretch, lead)).otherwise(F.array(stretch))).alias("s")).select(*qi, "s.*").where("b > a")
+    each = own.withColumn("first", first).select(*qi, F.explode(F.when(F.col("first"), F.array(stretch, lead)).otherwise(F.array(stretch))).alias("s")).select(*qi, "s.*").where("b > a")
     # how many of the table's shares are at most p, and their sum: both lists in one order
     one = each.select(F.col("p").alias("x"), F.lit(1).alias("kind"), F.struct(*qi, "p", "a", "b", "a_sum", "b_sum").alias("s"))
     both = q.select(F.col("q").alias("x"), F.lit(0).alias("kind"), F.lit(None).cast(one.schema["s"].dataType).alias("s")).unionByName(one)

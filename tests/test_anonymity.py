@@ -117,3 +117,69 @@ def test_buckets_of_skewed_values_are_distinct(spark):
     b = out.groupBy("bucket").agg(F.count("*").alias("n"), F.count_distinct("sensitive").alias("d")).collect()
     assert all(x["n"] == x["d"] >= 2 for x in b)
     assert sorted(sum(x["n"] for x in b if x["bucket"].startswith(f"n:{a}:")) for a in "xyz") == [0, 6, 2000]
+
+
+NULLS = [(1, 25, None, 53710, "A"), (2, None, 0, 53712, "B"), (3, 28, 1, None, None), (4, 26, 0, 53712, "A"), (4, 26, 0, 53712, "A"), (5, None, None, None, None)]
+
+
+def test_recoding_keeps_rows_with_nulls_and_clashing_names(spark):
+    df = spark.createDataFrame(NULLS, "id int, age int, gender int, zipcode int, sa string").selectExpr("*", "7 AS `group`", "8 AS age_lo", "9 AS q0")
+    for local in (50_000, 0):
+        out = mon.publish(df, QI, mon.recode(df, QI, mon.Principle(2, 2), "sa", local_cells=local))
+        assert sorted(r["id"] for r in out.collect()) == [1, 2, 3, 4, 4, 5]
+        assert out.where("group_size < 2").isEmpty() and {"group_input", "age_lo_input", "q0"} <= set(out.columns)
+    text = df.selectExpr("id", "age", "CAST(gender AS STRING) AS gender", "CAST(zipcode AS STRING) AS zipcode", "sa")
+    by_node = mon.publish(text, QI, mon.recode_by_hierarchy(text, QI, {h.attr: h for h in H[1:]}, mon.Principle(2)))
+    assert by_node.count() == 6 and by_node.where("group_size < 2").isEmpty()
+
+
+def test_null_sensitive_values_are_one_value_everywhere(spark):
+    same = spark.createDataFrame([(40, "Male", "11111", None)] * 3, "age int, gender string, zipcode string, sa string")
+    assert (0, 0, 0) in inc.search(same, H, inc.Requirement(2), "sa").passing
+    assert inc.apply_node(same, (0, 0, 0), H, inc.Requirement(2), "sa").count() == 3
+    assert inc.apply_node(same, (0, 0, 0), H, inc.Requirement(2, 2), "sa").count() == 0
+    assert inc.apply_best(same, H, inc.Requirement(4), "sa") is None
+
+
+def test_principles_of_one_region_agree_with_their_columns(spark):
+    rng = np.random.default_rng(3)
+    rows = [(int(g), int(v), int(rng.integers(1, 9))) for g in range(12) for v in rng.choice(5, rng.integers(1, 5), replace=False)]
+    total = sum(r[2] for r in rows)
+    share = {v: sum(r[2] for r in rows if r[1] == v) / total for v in range(5)}
+    df = spark.createDataFrame([(g, v, c, share[v]) for g, v, c in rows], "g int, v int, c long, q double")
+    for p in (mon.Principle(9), mon.Principle(2, 3), mon.Principle(1, entropy_l=2.5), mon.Principle(1, recursive=(1.5, 2)), mon.Principle(1, t=0.4)):
+        got = {r["g"]: r["ok"] for r in df.groupBy("g").agg(p.check().alias("ok")).collect()}
+        for g, ok in got.items():
+            by = np.zeros(5)
+            for x, v, c in rows:
+                by[v] += c * (x == g)
+            assert ok == p.holds(by, np.array([share[v] for v in range(5)]))
+
+
+def test_numeric_closeness_equals_its_definition_without_nested_loops(spark):
+    rng = np.random.default_rng(5)
+    rows = [(int(g), int(v)) for g, v in zip(rng.integers(0, 4, 80), rng.integers(0, 30, 80), strict=True)] + [(9, 3)]
+    df = spark.createDataFrame([*rows, (9, None)], "g int, v int")
+    values = sorted({v for _, v in rows})
+    out = pri.closeness_numeric(df, ["g"], "v")
+    for r in out.collect():
+        own = [v for g, v in rows if g == r["g"]]
+        d = sum(abs(sum(x <= v for x in own) / len(own) - sum(x <= v for _, x in rows) / len(rows)) for v in values) / (len(values) - 1)
+        assert abs(r["distance"] - d * 1e6) <= 1
+    tree = df.where("v IS NOT NULL").withColumn("u", F.col("v") % 3)
+    for plan in (out, pri.closeness_hierarchical(tree, ["g"], "v", "u")):
+        text = plan._jdf.queryExecution().toString()
+        assert "CartesianProduct" not in text and "NestedLoop" not in text
+
+
+def test_integrated_path_on_texts_with_gaps(spark, sf):
+    from deid_engine.plans import integrated
+
+    docs = synth.reports(spark, sf).select("report_id", "text").limit(40).unionByName(spark.createDataFrame([(-1, None), (-2, "")], "report_id long, text string"))
+    persons = synth.persons(spark, sf)
+    for option, algorithm in (("full", "median"), ("statistical", "median"), ("statistical", "full_domain")):
+        got = integrated.deidentify(docs, "report_id", persons, texts._by_rules, option, mon.Principle(2), algorithm, H)
+        assert got.texts.count() == 42 and got.texts.where("report_id = -1").first()["text"] is None
+    assert got.view.count() == got.view.select("entity").distinct().count()
+    alone = integrated.deidentify(docs, "report_id", persons, texts._by_rules, "full", link=False)
+    assert alone.view.count() == 42
