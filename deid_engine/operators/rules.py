@@ -49,7 +49,7 @@ def find(docs: DataFrame, key: str, rules: tuple[Rule, ...], text: str = "text")
     """(key, start, stop, label, value, priority) of every match of every rule; offsets in code points.
 
     A plan per rule: its filter drops most texts before offsets are computed (one pass with all rules in one expression
-    was eight times slower). A null text has no matches; repeated rows repeat theirs.
+    was slower). A null text has no matches; repeated rows repeat theirs.
     """
     out = None
     for r in rules:

@@ -78,7 +78,8 @@ def audit_features(spark, d):
 
 
 def rule_spans(spark, d):
-    return rules.resolve_overlaps(rules.find(synth.reports(spark, d), "report_id", rules.REPORT_PACK), "report_id")
+    docs = stored(synth.reports(spark, d).select("report_id", "text"))  # read once a rule
+    return rules.resolve_overlaps(rules.find(docs, "report_id", rules.REPORT_PACK), "report_id")
 
 
 _RULE_SQL = " UNION ALL ".join(f"SELECT report_id, '{r.label}' AS label, unnest(regexp_extract_all(text, '{r.pattern}', {2 if r.before else 0})) AS value FROM r" for r in rules.REPORT_PACK)
