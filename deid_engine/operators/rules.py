@@ -48,20 +48,20 @@ REPORT_PACK = (
 def find(docs: DataFrame, key: str, rules: tuple[Rule, ...], text: str = "text") -> DataFrame:
     """(key, start, stop, label, value, priority) of every match of every rule; offsets in code points.
 
-    A plan per rule: its filter drops most texts before offsets are computed (one pass with all rules in one expression
-    was slower). A null text has no matches; repeated rows repeat theirs.
+    A scan per rule: its filter drops most texts before offsets are computed, once for the union of all rules (one
+    expression that holds all rules was slower). A null text has no matches; repeated rows repeat theirs.
     """
-    out = None
+    listed = None
     for r in rules:
         t = F.coalesce(F.col(text), F.lit(""))
         gaps, found = F.split(t, r.pattern, -1), F.regexp_extract_all(t, F.lit(r.pattern), F.lit(0))
         values = F.regexp_extract_all(t, F.lit(r.pattern), F.lit(2)) if r.before else found
-        listed = docs.where(t.rlike(r.pattern)).select(key, gaps.alias("g"), found.alias("m"), values.alias("v"))
-        before = sums_before(F.zip_with(F.slice("g", 1, F.size("m")), F.col("m"), lambda a, b: F.length(a) + F.length(b)))
-        each = listed.select(key, "g", "m", "v", before.alias("b")).select(key, F.explode(F.transform("m", lambda m, i: F.struct((F.get("b", i) + F.length(F.get("g", i)) + F.length(m)).alias("stop"), F.get("v", i).alias("value")))).alias("s"))
-        got = each.select(key, (F.col("s.stop") - F.length("s.value")).alias("start"), F.col("s.stop").alias("stop"), F.lit(r.label).alias("label"), F.col("s.value").alias("value"), F.lit(r.priority).alias("priority"))
-        out = got if out is None else out.unionByName(got)
-    return out
+        got = docs.where(t.rlike(r.pattern)).select(key, F.lit(r.label).alias("label"), F.lit(r.priority).alias("priority"), gaps.alias("g"), found.alias("m"), values.alias("v"))
+        listed = got if listed is None else listed.unionByName(got)
+    before = sums_before(F.zip_with(F.slice("g", 1, F.size("m")), F.col("m"), lambda a, b: F.length(a) + F.length(b)))
+    one = lambda m, i: F.struct((F.get("b", i) + F.length(F.get("g", i)) + F.length(m)).alias("stop"), F.get("v", i).alias("value"))
+    each = listed.withColumn("b", before).select(key, "label", "priority", F.explode(F.transform("m", one)).alias("s"))
+    return each.select(key, (F.col("s.stop") - F.length("s.value")).alias("start"), "s.stop", "label", "s.value", "priority")
 
 
 def resolve_overlaps(spans: DataFrame, key: str) -> DataFrame:
