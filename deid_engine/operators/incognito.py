@@ -1,7 +1,8 @@
 """All full-domain generalisations that meet a principle, by subsets of growing size.
 
 Rows are compressed once to the finest cuboid; every later count is rolled up from it. Phase i looks at sets of i
-attributes: nodes whose smaller projections all passed, stratum by stratum of total height, one job a stratum. A
+attributes: nodes whose smaller projections all passed, stratum by stratum of total height, one job a stratum for all
+sets of that size. A
 passing node marks its generalisations. Where tuples may be suppressed, marking and the subset test are only used
 for principles that stay met under generalisation with suppression (record counts and distinct values).
 
@@ -69,7 +70,7 @@ def evaluate(cuboid: DataFrame, nodes: list[Node], hierarchies: tuple[Hierarchy,
     out: dict[Node, int] = {}
     for at in range(0, len(nodes), per_job):
         part = nodes[at : at + per_job]
-        keys = [F.struct(F.lit(i).alias("node"), F.to_json(F.array(*(hierarchies[a].column(lv) for a, lv in n)), {"ignoreNullFields": "false"}).alias("key")) for i, n in enumerate(part)]
+        keys = [F.struct(F.lit(i).alias("node"), F.array(*(hierarchies[a].column(lv).cast("string") for a, lv in n)).alias("key")) for i, n in enumerate(part)]
         rolled = cuboid.select("sa", "cnt", F.explode(F.array(*keys)).alias("x")).groupBy("x.node", "x.key", "sa").agg(F.sum("cnt").alias("c"))
         groups = rolled.groupBy("node", "key").agg(F.sum("c").alias("n"), (~need.principle.check()).alias("bad"))
         rows = groups.groupBy("node").agg(F.sum(F.when(F.col("bad"), F.col("n")).otherwise(0)).alias("failing")).collect()  # one row a node
@@ -91,24 +92,24 @@ def search(df: DataFrame, hierarchies: tuple[Hierarchy, ...], need: Requirement,
     passed: set[Node] = set()
     for size in range(1 if prune else d, d + 1):
         now: set[Node] = set()
-        for attrs in combinations(range(d), size):
-            every = [tuple(zip(attrs, lv, strict=True)) for lv in product(*(range(heights[a] + 1) for a in attrs))]
-            if prune and size > 1:
-                nodes = [n for n in every if all(n[:i] + n[i + 1 :] in passed for i in range(size))]
-                result.audit += [{"node": n, "outcome": "subset failed"} for n in every if n not in set(nodes)]
-            else:
-                nodes = every
-            for total in range(sum(heights[a] for a in attrs) + 1):
-                stratum = [n for n in nodes if sum(lv for _, lv in n) == total and n not in now]
-                for n, failing in evaluate(cuboid, stratum, hierarchies, need).items():
-                    ok = failing <= need.max_suppress
-                    result.audit.append({"node": n, "outcome": "passed" if ok else "failed", "failing": failing})
-                    if ok:
-                        now.add(n)
-                        if prune:
-                            more = {m for m in nodes if m not in now and _above(n, m)}
-                            result.audit += [{"node": m, "outcome": "marked"} for m in sorted(more)]
-                            now |= more
+        subsets = list(combinations(range(d), size))
+        every = [tuple(zip(attrs, lv, strict=True)) for attrs in subsets for lv in product(*(range(heights[a] + 1) for a in attrs))]
+        if prune and size > 1:
+            nodes = [n for n in every if all(n[:i] + n[i + 1 :] in passed for i in range(size))]
+            result.audit += [{"node": n, "outcome": "subset failed"} for n in every if n not in set(nodes)]
+        else:
+            nodes = every
+        for total in range(max(sum(heights[a] for a in attrs) for attrs in subsets) + 1):
+            stratum = [n for n in nodes if sum(lv for _, lv in n) == total and n not in now]
+            for n, failing in evaluate(cuboid, stratum, hierarchies, need).items():
+                ok = failing <= need.max_suppress
+                result.audit.append({"node": n, "outcome": "passed" if ok else "failed", "failing": failing})
+                if ok:
+                    now.add(n)
+                    if prune:
+                        more = {m for m in nodes if m not in now and _above(n, m)}
+                        result.audit += [{"node": m, "outcome": "marked"} for m in sorted(more)]
+                        now |= more
         passed = now
     result.passing = sorted(tuple(lv for _, lv in n) for n in passed)
     return result
