@@ -129,11 +129,11 @@ class CrfModel:
         return self.theta[:f].reshape(-1, n), self.theta[f : f + n], self.theta[f + n :].reshape(n, n)
 
 
-def _tokens(col: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """Offsets of the rows' tokens, and a table of features, one row a token."""
+def _tokens(col: pa.Array, kind: type = np.int64) -> tuple[np.ndarray, np.ndarray]:
+    """Offsets of the rows' tokens, and a table of features (or of label weights), one row a token."""
     off = col.offsets.to_numpy().astype(np.int64)
     inner = col.flatten()
-    flat = inner.flatten().to_numpy().astype(np.int64)
+    flat = inner.flatten().to_numpy(zero_copy_only=False).astype(kind)
     return off - off[0], flat.reshape(len(inner), -1) if len(inner) else flat.reshape(0, 1)
 
 
@@ -295,6 +295,45 @@ def tag(docs: DataFrame, key: str, model: CrfModel, registry: FeatureRegistry, d
     return seqs.mapInArrow(run, f"{key} long, start int, stop int, label string, value string, confidence double")
 
 
+DECODED = {"viterbi": "pos int, label int", "posterior": "pos int, label int, p double", "score": "score double, log_z double"}
+
+
+def decode(seqs: DataFrame, key: str, start: np.ndarray, trans: np.ndarray, how: str) -> DataFrame:
+    """Decoders over sequences whose label weights are given: seqs has the key and u, an array of label weights a token.
+
+    viterbi: (key, pos, label) of the best path, ties to the lowest label; posterior: (key, pos, label, p) of every
+    label; score: (key, score, log_z) of the labels in column y. Sequences that are null or empty give no rows.
+    """
+    if how not in DECODED:
+        raise ValueError(f"unknown decoder {how}")
+    ship_package(seqs.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            off, u = _tokens(b.column(1), float)
+            if not len(u):
+                continue
+            size = np.diff(off)
+            row, pos = np.repeat(np.arange(len(size)), size), np.arange(len(u)) - np.repeat(off[:-1], size)
+            if how == "viterbi":
+                cols = [row, pos.astype(np.int32), viterbi_all(u, off, start, trans).astype(np.int32)]
+            elif how == "posterior":
+                n = u.shape[1]
+                node = forward_backward_all(u, off, start, trans)[1]
+                cols = [np.repeat(row, n), np.repeat(pos, n).astype(np.int32), np.tile(np.arange(n, dtype=np.int32), len(u)), node.reshape(-1)]
+            else:
+                y = b.column(2).flatten().to_numpy().astype(np.int64)
+                each = u[np.arange(len(y)), y] + np.where(pos == 0, start[y], 0)
+                each[1:] += np.where(pos[1:] > 0, trans[y[:-1], y[1:]], 0)
+                there = np.flatnonzero(size)
+                cols = [there, np.add.reduceat(each, off[:-1][there]), forward_backward_all(u, off, start, trans)[0][there]]
+            names = [key, *(c.split()[0] for c in DECODED[how].split(", "))]
+            yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(cols[0])), *map(pa.array, cols[1:])], names=names)
+
+    cols = [F.col(key).cast("long").alias(key), F.col("u").cast("array<array<double>>").alias("u"), *([F.col("y").cast("array<int>").alias("y")] if how == "score" else [])]
+    return seqs.where(F.size("u") > 0).select(*cols).mapInArrow(run, f"{key} long, {DECODED[how]}")
+
+
 def binary_svm_spans(train: DataFrame, docs: DataFrame, key: str, registry: FeatureRegistry, gold: DataFrame, bits: int = 12, rounds: int = 20) -> DataFrame:
     """Baseline: protected or not, token by token, by a linear support vector machine; label PROTECTED only."""
     from pyspark.ml.classification import LinearSVC

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from deid_engine import policy, synth
-from deid_engine.functions.text import FeatureRegistry, explain_features, strip_html, tokenize
+from deid_engine.functions.text import FeatureRegistry, explain_features, strip_html, tokenize, tokens
 from deid_engine.operators import annotation, crf, linking, measures, mondrian, perturb, rules
 from deid_engine.queries.anonymity import CODED, QI, coded
 from deid_engine.operators.hierarchy import PERSON_HIERARCHIES
@@ -72,6 +72,69 @@ def tokens_features(spark, d):
     return f.select("item_id", "pos", "token", *(F.substring(F.get("features", i), F.lit(len(n) + 2), F.lit(1 << 20)).alias(n) for i, n in enumerate(reg.spec())))
 
 
+# ---- decoders of the field model with fixed weights: labels 0 to 2 over the tokens of `benchmark` -----------------
+
+_START, _TRANS = (1, 0, -1), ((1, 0, -1), (0, 2, 0), (0, -2, 1))
+_U = ("1", "CASE WHEN regexp_matches(token, '^[0-9]+$') THEN 3 ELSE 0 END + length(token) % 2", "CASE WHEN length(token) > 6 THEN 2 ELSE 0 END + pos % 2")
+_WEIGHTED = f"e AS MATERIALIZED (SELECT item_id, CAST(pos AS INT) AS pos, length(token) % 3 AS y, {', '.join(f'CAST({x} AS DOUBLE) AS u{j}' for j, x in enumerate(_U))}, count(*) OVER (PARTITION BY item_id) AS n FROM ({_WORDS}) t)"
+
+
+def _weighted(spark, d):
+    ts = load(spark, d, "benchmark").select("item_id", tokens(F.col("text")).alias("t"))
+    u = F.transform("t", lambda t, i: F.array(F.lit(1), F.when(t["token"].rlike("^[0-9]+$"), 3).otherwise(0) + F.length(t["token"]) % 2, F.when(F.length(t["token"]) > 6, 2).otherwise(0) + i % 2))
+    return ts.select("item_id", u.alias("u"), F.transform("t", lambda t: F.length(t["token"]) % 3).alias("y"))
+
+
+def _decoded(spark, d, how):
+    import numpy as np
+
+    return crf.decode(_weighted(spark, d), "item_id", np.array(_START, dtype=float), np.array(_TRANS, dtype=float), how)
+
+
+def _log_sum(parts):
+    top = f"greatest({', '.join(parts)})"
+    return f"{top} + ln({' + '.join(f'exp({p} - {top})' for p in parts)})"
+
+
+_FORWARD = f"""f AS (SELECT item_id, pos, {', '.join(f'u{j} + {_START[j]} AS a{j}' for j in range(3))} FROM e WHERE pos = 0
+ UNION ALL SELECT e.item_id, e.pos, {', '.join(f'u{j} + ' + _log_sum([f'(a{i} + {_TRANS[i][j]})' for i in range(3)]) for j in range(3))} FROM f JOIN e ON e.item_id = f.item_id AND e.pos = f.pos + 1)"""
+_BACKWARD = f"""b AS (SELECT item_id, pos, u0, u1, u2, CAST(0 AS DOUBLE) AS b0, CAST(0 AS DOUBLE) AS b1, CAST(0 AS DOUBLE) AS b2 FROM e WHERE pos = n - 1
+ UNION ALL SELECT e.item_id, e.pos, e.u0, e.u1, e.u2, {', '.join(_log_sum([f'({_TRANS[i][j]} + b.u{j} + b{j})' for j in range(3)]) for i in range(3))} FROM b JOIN e ON e.item_id = b.item_id AND e.pos = b.pos - 1)"""
+_LOG_Z = f"z AS (SELECT f.item_id, {_log_sum(['a0', 'a1', 'a2'])} AS z FROM f JOIN e ON e.item_id = f.item_id AND e.pos = f.pos WHERE f.pos = n - 1)"
+
+
+def _best_sql():
+    """Best scores with the path that leads to each label; ties to the lowest label."""
+    cols = []
+    for j in range(3):
+        came = [f"(s{i} + {_TRANS[i][j]})" for i in range(3)]
+        path = f"CASE WHEN {came[0]} >= {came[1]} AND {came[0]} >= {came[2]} THEN p0 WHEN {came[1]} >= {came[2]} THEN p1 ELSE p2 END"
+        cols += [f"u{j} + greatest({', '.join(came)})", f"list_append({path}, {j})"]
+    first = ", ".join(f"u{j} + {_START[j]} AS s{j}, [{j}] AS p{j}" for j in range(3))
+    last = "CASE WHEN s0 >= s1 AND s0 >= s2 THEN p0 WHEN s1 >= s2 THEN p1 ELSE p2 END"
+    return f"""WITH RECURSIVE {_WEIGHTED}, v AS (SELECT item_id, pos, n, {first} FROM e WHERE pos = 0 UNION ALL SELECT e.item_id, e.pos, e.n, {', '.join(cols)} FROM v JOIN e ON e.item_id = v.item_id AND e.pos = v.pos + 1),
+w AS (SELECT item_id, {last} AS p FROM v WHERE pos = n - 1) SELECT item_id, CAST(generate_subscripts(p, 1) - 1 AS INT) AS pos, CAST(unnest(p) AS INT) AS label FROM w"""
+
+
+@query("crf_viterbi_fixed", _best_sql())
+def crf_viterbi_fixed(spark, d):
+    return _decoded(spark, d, "viterbi")
+
+
+@query("crf_posterior_fixed", f"WITH RECURSIVE {_WEIGHTED}, {_FORWARD}, {_BACKWARD}, {_LOG_Z} " + " UNION ALL ".join(f"SELECT f.item_id, f.pos, {j} AS label, CAST(round(1e6 * exp(a{j} + b{j} - z)) AS BIGINT) AS millionths FROM f JOIN b ON f.item_id = b.item_id AND f.pos = b.pos JOIN z ON z.item_id = f.item_id" for j in range(3)))
+def crf_posterior_fixed(spark, d):
+    return _decoded(spark, d, "posterior").select("item_id", "pos", "label", F.round(F.col("p") * 1e6).cast("long").alias("millionths"))
+
+
+_STEP = "CASE lag(y) OVER w " + " ".join(f"WHEN {i} THEN CASE y " + " ".join(f"WHEN {j} THEN {_TRANS[i][j]}" for j in range(3)) + " END" for i in range(3)) + " ELSE CASE y " + " ".join(f"WHEN {j} THEN {_START[j]}" for j in range(3)) + " END END"
+
+
+@query("crf_score_fixed", f"WITH RECURSIVE {_WEIGHTED}, {_FORWARD}, {_LOG_Z}, s AS (SELECT item_id, CASE y WHEN 0 THEN u0 WHEN 1 THEN u1 ELSE u2 END + {_STEP} AS s FROM e WINDOW w AS (PARTITION BY item_id ORDER BY pos)) SELECT s.item_id, CAST(sum(s) AS BIGINT) AS score, CAST(round(1e6 * min(z)) AS BIGINT) AS log_z_millionths FROM s JOIN z ON s.item_id = z.item_id GROUP BY 1")
+def crf_score_fixed(spark, d):
+    """Score of the labels that token lengths give, and the logarithm of the partition function."""
+    return _decoded(spark, d, "score").select("item_id", F.col("score").cast("long").alias("score"), F.round(F.col("log_z") * 1e6).cast("long").alias("log_z_millionths"))
+
+
 @query("audit_features")
 def audit_features(spark, d):
     return explain_features(synth.reports(spark, d), "report_id", FeatureRegistry())
