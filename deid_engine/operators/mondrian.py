@@ -7,7 +7,7 @@ allowable one of widest normalised range wins (declared order breaks ties). Regi
 cells are finished whole inside one task; the result is the same at any setting of it. Rounds go on until every
 region is settled: each either splits or becomes a leaf.
 
-`recode_by_hierarchy` splits attributes that have a generalisation hierarchy into the children of the lowest node
+`recode_single` cuts each attribute once for the whole table. `recode_by_hierarchy` splits attributes that have a generalisation hierarchy into the children of the lowest node
 that covers the region, instead of at a median.
 
 Defined results: a null quasi-identifier is one more value, ordered below all others (one unit below the least); a
@@ -302,6 +302,60 @@ def recode_by_hierarchy(df: DataFrame, qi: list[str], hierarchies: dict[str, Hie
     return out.select(*back, F.col("region").alias("group")).distinct()
 
 
+def recode_single(df: DataFrame, qi: list[str], principle: Principle, sensitive: str | None = None, cut_rule: str = "predecessor") -> DataFrame:
+    """(qi..., group) of single-dimensional recoding: each numeric attribute has one set of cuts for the whole table.
+
+    Every interval of an attribute offers a cut at its lower weighted median. Each round tries all offers, one job over
+    cells, and makes the one of widest normalised range after which every group still meets the principle; rounds end
+    when none does. An offer that failed is not tried again where more cuts cannot help (all principles but entropy,
+    recursive and t). The cuts and one offer an interval reach the driver; there are at most rows / k groups.
+    """
+    names = [f"q{i}" for i in range(len(qi))]
+    raw = _cells(df, [F.col(c).cast("double") for c in qi], names, sensitive, principle.t is not None)
+    schema = ", ".join(f"`{c}` double" for c in names) + ", `group` string"
+    least = raw.agg(*(F.min(c).alias(c) for c in names)).first()
+    below = {c: float(least[c]) - 1 if least[c] is not None else 0.0 for c in names}
+    if not _whole_table_holds(raw, principle):
+        return _named(df.sparkSession.createDataFrame([], schema), qi, names, below)
+    cells = materialize(raw.select(*(F.coalesce(c, F.lit(below[c])).alias(c) for c in names), "sa", "cnt", "q"))
+    spans = cells.agg(*((F.max(c) - F.min(c)).alias(c) for c in names)).first()
+    cuts: dict[str, list[float]] = {c: [] for c in names}
+    monotone = principle.entropy_l <= 1 and not principle.recursive and principle.t is None
+    failed: set[tuple[str, float]] = set()
+    place = lambda v, at: F.size(F.filter(F.lit(at), lambda x: x < v)) if at else F.lit(0)
+    stacked = cells.select("cnt", F.explode(F.array(*(F.struct(F.lit(i).alias("i"), F.col(c).alias("v")) for i, c in enumerate(names)))).alias("s"))
+    hist = materialize(stacked.groupBy("s.i", "s.v").agg(F.sum("cnt").alias("cnt")))
+    per = Window.partitionBy("i", "part")
+    while True:
+        part = F.lit(0)
+        for i, c in enumerate(names):
+            part = F.when(F.col("i") == i, place(F.col("v"), cuts[c])).otherwise(part)
+        run = hist.withColumn("part", part).withColumn("cum", F.sum("cnt").over(per.orderBy("v"))).withColumn("n", F.sum("cnt").over(per)).withColumn("hi", F.max("v").over(per))
+        median = F.min(F.when(2 * F.col("cum") >= F.col("n"), F.col("v")))
+        before = F.max(F.when(F.col("v") < F.col("hi"), F.col("v")))
+        cut = F.when((median == F.max("hi")) & F.lit(cut_rule == "predecessor"), before).otherwise(median)
+        every = run.groupBy("i", "part").agg(cut.alias("cut"), F.min("v").alias("lo"), F.max("hi").alias("hi")).where("hi > lo AND cut < hi")
+        tried = [(-(r["hi"] - r["lo"]) / (float(spans[r["i"]]) or 1.0), r["i"], r["cut"]) for r in every.collect()]
+        tried = sorted(x for x in tried if (names[x[1]], x[2]) not in failed)
+        if not tried:
+            break
+        keys = []
+        for n, (_, i, at) in enumerate(tried):
+            where = [place(F.col(c), sorted([*cuts[c], at]) if c == names[i] else cuts[c]) for c in names]
+            keys.append(F.struct(F.lit(n).alias("offer"), F.array(*where).alias("box")))
+        counts = cells.select("sa", "cnt", "q", F.explode(F.array(*keys)).alias("o")).groupBy("o.offer", "o.box", "sa").agg(F.sum("cnt").alias("c"), F.max("q").alias("q"))
+        good = counts.groupBy("offer", "box").agg(principle.check().alias("ok")).groupBy("offer").agg(F.bool_and("ok").alias("ok"))
+        allowed = {r["offer"] for r in good.where("ok").collect()}  # one row an offer
+        if monotone:
+            failed |= {(names[i], at) for n, (_, i, at) in enumerate(tried) if n not in allowed}
+        if not allowed:
+            break
+        _, i, at = tried[min(allowed)]
+        cuts[names[i]] = sorted([*cuts[names[i]], at])
+    group = F.concat_ws(".", *(place(F.col(c), cuts[c]).cast("string") for c in names))
+    return _named(cells.select(*names, group.alias("group")).distinct(), qi, names, below)
+
+
 def publish(df: DataFrame, qi: list[str], groups: DataFrame) -> DataFrame:
     """df with its group and the observed bounds (<attr>_lo, <attr>_hi, of values that are not null) and size of the group."""
     added = ["group", "group_size", *(f"{c}_{n}" for c in qi for n in ("lo", "hi"))]

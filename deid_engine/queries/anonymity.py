@@ -99,6 +99,13 @@ def mondrian_hier(spark, d):
     return mon.group_bounds(p, QI, mon.recode_by_hierarchy(p, QI, {h.attr: h for h in H[1:]}, mon.Principle(5)))
 
 
+@query("mondrian_single")
+def mondrian_single(spark, d):
+    """One set of median cuts an attribute, for the whole table."""
+    p = coded(spark, d)
+    return mon.group_bounds(p, QI, mon.recode_single(p, QI, mon.Principle(5)))
+
+
 def _lattice(name, need, sensitive=None, minimal=False):
     source = f"SELECT age, gender, zipcode, diagnosis AS sa FROM ({synth.PERSONS}) q"
     text = inc.exhaustive_sql(source, H, need)

@@ -183,3 +183,52 @@ def test_integrated_path_on_texts_with_gaps(spark, sf):
     assert got.view.count() == got.view.select("entity").distinct().count()
     alone = integrated.deidentify(docs, "report_id", persons, texts._by_rules, "full", link=False)
     assert alone.view.count() == 42
+
+
+@pytest.mark.parametrize("principle", [mon.Principle(3), mon.Principle(3, 2), mon.Principle(4, t=0.4)])
+def test_single_dimensional_cuts_equal_brute_force(spark, principle):
+    r = np.random.default_rng(5)
+    rows = [(int(r.integers(20, 60)), int(r.integers(0, 2)), int(r.integers(100, 130)), "ABC"[int(r.integers(0, 3))]) for _ in range(60)] + [(None, 1, 110, "A"), (None, 0, 111, None), (33, None, 112, "B")]
+    df = spark.createDataFrame(rows, "age int, gender int, zipcode int, sa string")
+    got = mon.publish(df, QI, mon.recode_single(df, QI, principle, "sa"))
+    assert got.count() == len(rows)
+
+    low = [min(x[j] for x in rows if x[j] is not None) - 1 for j in range(3)]
+    plain = [tuple(low[j] if x[j] is None else x[j] for j in range(3)) for x in rows]
+    codes = [["A", "B", "C", None].index(x[3]) for x in rows]
+    shares, cuts = np.bincount(codes, minlength=4) / len(rows), [[], [], []]
+    boxes = lambda at: [tuple(sum(c < v for c in at[j]) for j, v in enumerate(x)) for x in plain]
+
+    def holds(at):
+        of = {}
+        for box, code in zip(boxes(at), codes, strict=True):
+            of.setdefault(box, np.zeros(4))[code] += 1
+        return all(principle.holds(n, shares) for n in of.values())
+
+    while True:
+        offers = []
+        for j in range(3):
+            every = sorted(x[j] for x in plain)
+            for part in {sum(c < v for c in cuts[j]) for v in every}:
+                vs = [v for v in every if sum(c < v for c in cuts[j]) == part]
+                cut = vs[(len(vs) - 1) // 2]
+                if vs[0] < vs[-1]:
+                    cut = max(v for v in vs if v < cut) if cut == vs[-1] else cut
+                    offers.append((-(vs[-1] - vs[0]) / (every[-1] - every[0]), j, cut))
+        good = next((o for o in sorted(offers) if holds([sorted([*c, o[2]]) if j == o[1] else c for j, c in enumerate(cuts)])), None)
+        if good is None:
+            break
+        cuts[good[1]] = sorted([*cuts[good[1]], good[2]])
+    want = sorted(sorted(i for i, b in enumerate(boxes(cuts)) if b == box) for box in set(boxes(cuts)))
+    sizes = sorted(x["group_size"] for x in got.select("group", "group_size").distinct().collect())
+    assert sizes == sorted(map(len, want)) and len(want) > 1
+    bounds = {(x["age_lo"], x["age_hi"], x["zipcode_lo"], x["zipcode_hi"]) for x in got.collect()}
+    known = lambda ids, j, f: f((rows[i][j] for i in ids if rows[i][j] is not None), default=None)
+    assert bounds == {(known(g, 0, min), known(g, 0, max), known(g, 2, min), known(g, 2, max)) for g in want}
+
+
+def test_single_dimensional_without_rows_or_groups(spark):
+    df = spark.createDataFrame([(1, 2, 3, "A")], "age int, gender int, zipcode int, sa string")
+    assert mon.recode_single(df.limit(0), QI, mon.Principle(2)).count() == 0
+    assert mon.recode_single(df, QI, mon.Principle(2)).count() == 0
+    assert mon.recode_single(df, QI, mon.Principle(1)).count() == 1

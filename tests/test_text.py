@@ -182,3 +182,25 @@ def test_annotation_cycle_scores_every_other_report(spark, sf, monkeypatch):
 
 def test_audit_features_cover_every_report(spark, sf):
     assert texts.audit_features(spark, sf).select("report_id").distinct().count() == synth.reports(spark, sf).count()
+
+
+def test_decoders_over_given_weights_equal_enumeration(spark):
+    r, n = np.random.default_rng(3), 3
+    start, trans = r.integers(-2, 3, n).astype(float), r.integers(-2, 3, (n, n)).astype(float)
+    given = {i: r.integers(-3, 4, (size, n)).astype(float) for i, size in enumerate((1, 4, 2, 5))}
+    rows = [(i, u.tolist(), [k % n for k in range(len(u))]) for i, u in given.items()] + [(8, [], []), (9, None, None)]
+    seqs = spark.createDataFrame(rows, "id long, u array<array<double>>, y array<int>")
+    got = {how: crf.decode(seqs, "id", start, trans, how).collect() for how in crf.DECODED}
+    assert {x["id"] for xs in got.values() for x in xs} == set(given)
+    for i, u in given.items():
+        def total(y, u=u):
+            return start[y[0]] + sum(u[k, x] for k, x in enumerate(y)) + sum(trans[a, b] for a, b in zip(y, y[1:], strict=False))
+
+        every = {y: total(y) for y in itertools.product(range(n), repeat=len(u))}
+        z = np.log(sum(np.exp(s) for s in every.values()))
+        score = next(x for x in got["score"] if x["id"] == i)
+        assert score["score"] == every[tuple(k % n for k in range(len(u)))] and abs(score["log_z"] - z) < 1e-9
+        path = tuple(x["label"] for x in sorted(x for x in got["viterbi"] if x["id"] == i))
+        assert every[path] == max(every.values())
+        for x in (x for x in got["posterior"] if x["id"] == i):
+            assert abs(x["p"] - sum(np.exp(s - z) for y, s in every.items() if y[x["pos"]] == x["label"])) < 1e-9
