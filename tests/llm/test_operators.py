@@ -352,3 +352,44 @@ def test_pii_reach_and_length_have_no_bound(spark):
     d = spark.createDataFrame([(1, "mail " + ".".join(["1.2.3.4"] * 700) + "@example.org now"), (2, f'token = "{key}" end')], "doc_id long, text string")
     out = {r["doc_id"]: r["text"] for r in pii.redact(d).collect()}
     assert out[1] == "mail [EMAIL] now" and out[2] == 'token = "[SECRET]" end'
+
+
+def test_order_minhash_equals_brute_force(spark, docs):
+    import xxhash
+
+    def signed(x, bits=64):
+        x &= (1 << bits) - 1
+        return x - (1 << bits) if x >> (bits - 1) else x
+
+    def hashed(*parts):
+        seed = 42
+        for part, size in parts:
+            seed = xxhash.xxh64(part if size is None else (part & ((1 << 8 * size) - 1)).to_bytes(size, "little"), seed=seed).intdigest()
+        return signed(seed)
+
+    def brute(text):
+        words = ["", *(w for w in re.split(r"[ \t\n\x0B\f\r]+", text) if w), ""]
+        seen, buckets = collections.Counter(), collections.defaultdict(list)
+        for pos, pair in enumerate(zip(words, words[1:], strict=False)):
+            h = signed(hashed(*((w.encode(), None) for w in pair)), 39)
+            n = signed(hashed((h, 8), (seen[h], 4)), 39)
+            seen[h] += 1
+            buckets[n >> 33].append((n, pos))
+        out = set()
+        for bucket, found in buckets.items():
+            in_text = sorted((pos, n) for n, pos in sorted(found)[:2])
+            out.add(signed(bucket << 32 | hashed(*((n, 8) for _, n in in_text)) & 0xFFFFFFFF))
+        return out
+
+    def alike(a, b):
+        every = {x >> 32 for x in a} | {x >> 32 for x in b}
+        return len(a & b) / len(every) if every else 1.0
+
+    texts = [t or "" for _, t in fixture()]
+    table_of = spark.createDataFrame([(i, t, texts[(i + 1) % len(texts)]) for i, t in enumerate(texts)], "i int, a string, b string")
+    a, b = order_minhash.signature(order_minhash.F.col("a")), order_minhash.signature(order_minhash.F.col("b"))
+    got = table_of.select("i", a.alias("a"), b.alias("b")).select("*", order_minhash.likeness(order_minhash.F.col("a"), order_minhash.F.col("b")).alias("near")).collect()
+    for r in got:
+        mine, other = brute(texts[r["i"]]), brute(texts[(r["i"] + 1) % len(texts)])
+        assert set(r["a"]) == mine and len(r["a"]) == len(mine)
+        assert abs(r["near"] - alike(mine, other)) < 1e-12
