@@ -232,3 +232,20 @@ def test_single_dimensional_without_rows_or_groups(spark):
     assert mon.recode_single(df.limit(0), QI, mon.Principle(2)).count() == 0
     assert mon.recode_single(df, QI, mon.Principle(2)).count() == 0
     assert mon.recode_single(df, QI, mon.Principle(1)).count() == 1
+
+
+def test_nodes_and_precision_are_read_from_the_table(spark, sf):
+    from deid_engine.operators import measures as mea
+
+    df = spark.createDataFrame([(25, "Male", "53710"), (28, None, "53712")], "age int, gender string, zipcode string")
+    boxes = {tuple(r)[:-1]: r["boxes"] for r in inc.nodes(df, H).collect()}
+    assert len(boxes) == 72 and boxes[0, 0, 0] == 2 * 1 * 2 and boxes[H[0].height, 0, 1] == 1 * 1 * 1
+    # five values are there, of which two are raised by half their hierarchy
+    assert mea.precision_kept(df, QI, (1, 0, 0), (2, 1, 5)).first()[0] == 800_000
+
+
+@pytest.mark.parametrize("name", ["mondrian_table1", "lattice_nodes", "metric_prec"])
+def test_reads_a_given_table(spark, sf, name):
+    from deid_engine.queries import registry
+
+    assert registry.queries()[name](spark, sf).inputFiles()
