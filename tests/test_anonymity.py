@@ -249,3 +249,13 @@ def test_reads_a_given_table(spark, sf, name):
     from deid_engine.queries import registry
 
     assert registry.queries()[name](spark, sf).inputFiles()
+
+
+@pytest.mark.parametrize("principle", [mon.Principle(5), mon.Principle(3, 2), mon.Principle(3, t=0.4)])
+@pytest.mark.parametrize("rule", ["predecessor", "plain"])
+def test_single_cuts_in_one_task_equal_those_by_jobs(spark, principle, rule):
+    rng = np.random.default_rng(9)
+    rows = [(int(a), int(g), int(z), "ABC"[int(s)]) for a, g, z, s in zip(rng.integers(20, 40, 60), rng.integers(0, 2, 60), rng.integers(100, 130, 60), rng.integers(0, 3, 60), strict=True)]
+    df = spark.createDataFrame(rows, "age int, gender int, zipcode int, sa string")
+    one, jobs = (sorted(map(tuple, mon.recode_single(df, QI, principle, "sa", rule, local_cells=n).collect())) for n in (1000, 0))
+    assert one == jobs and len({r[-1] for r in one}) > 1
