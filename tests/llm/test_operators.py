@@ -97,6 +97,21 @@ def test_word_encoder_equals_tokenizer():
     assert [ids[a:b].tolist() for a, b in zip(off[:-1], off[1:], strict=True)] == [tk.encode(t, add_special_tokens=False).ids for t in texts]
 
 
+def test_packing_workers_remember_no_words_after_a_partition(spark, docs):
+    want = {tuple(r) for r in packing.token_pieces(docs, "word_bpe_49k.json", batch_bytes=1).collect()}
+    assert {tuple(r) for r in packing.token_pieces(docs.repartition(4), "word_bpe_49k.json").collect()} == want
+
+    def left(batches):
+        from deid_engine.llm import packing as here
+
+        for _ in batches:
+            pass
+        yield pa.RecordBatch.from_arrays([pa.array([len(here._ENCODERS)]), pa.array([sum(len(e.seen) for e in here._ENCODERS.values())])], names=["encoders", "words"])
+
+    rows = spark.range(0, 64, 1, 4).mapInArrow(left, "encoders long, words long").collect()
+    assert any(r["encoders"] for r in rows) and not any(r["words"] for r in rows)
+
+
 def test_token_counts(docs):
     from deid_engine import _tokenizer_assets
     from tokenizers import Tokenizer
